@@ -123,11 +123,11 @@ def _prune(lits, x, pos, w, names):
     return lits, best
 
 
-def learn(x: np.ndarray, y: np.ndarray, names: list[str], *, weight: np.ndarray | None = None, default: str | None = None, order: list[str] | None = None, max_rules: int = 12, max_literals: int = 4, max_cuts: int = 64, min_precision: float = 0.5, seed: int = 7) -> RuleList:
+def learn(x: np.ndarray, y: np.ndarray, names: list[str], *, weight: np.ndarray | None = None, default: str | None = None, order: list[str] | None = None, max_rules: int = 12, max_literals: int = 4, max_cuts: int = 64, min_precision: float = 0.5, patience: int = 4, seed: int = 7) -> RuleList:
     """Classes from the rarest to the second commonest each get rules; the commonest is the default.
 
     A rule is grown on two thirds of the rows left, pruned on the other third, and the class is
-    closed once a rule's held-out precision falls below ``min_precision``. Empty input or one
+    closed after ``patience`` rules whose held-out precision was below ``min_precision``. Empty input or one
     class gives a list without rules.
     """
     y = np.asarray(y, dtype=object)
@@ -140,7 +140,8 @@ def learn(x: np.ndarray, y: np.ndarray, names: list[str], *, weight: np.ndarray
     rng = np.random.default_rng(seed)
     left = np.ones(len(y), bool)
     for label in order or sorted((c for c in mass if c != default), key=lambda c: (mass[c], c)):
-        for _ in range(max_rules):
+        failed, made = 0, 0
+        while failed < patience and made < max_rules:
             idx = np.flatnonzero(left)
             pos = y[idx] == label
             if w[idx][pos].sum() <= 0:
@@ -154,11 +155,13 @@ def learn(x: np.ndarray, y: np.ndarray, names: list[str], *, weight: np.ndarray
                 break
             lits, (_, p, n) = _prune(lits, x[test], y[test] == label, w[test], names)
             if p + n <= 0 or p / (p + n) < min_precision:
-                break
+                failed += 1
+                continue
             rule = Rule(tuple(lits), label)
             hit = rule.holds(x, names) & left
             if not hit.any():
                 break
             out.rules.append(rule)
             left &= ~hit
+            made += 1
     return out
