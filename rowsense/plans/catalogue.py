@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-MODULES: list = []
+from . import structure
+
+MODULES = [structure]
 
 
 def queries() -> dict:
