@@ -18,11 +18,6 @@ from ..model import BOOLEANS, DATE, DISCRETE, NUMBER
 CELL = ["col_no", "text", "colspan", "bold", "italic", "align", "bg", "font"]
 
 
-def nested_rows(cells: DataFrame) -> DataFrame:
-    """One record per grid row, its cells in column order."""
-    return cells.groupBy("doc_id", "table_id", "row_no", "label", "n_cols").agg(F.array_sort(F.collect_list(F.struct(*CELL))).alias("cells"))
-
-
 @dataclass(frozen=True)
 class LengthStats:
     """Thresholds for short and long text: one standard deviation about the mean."""
@@ -45,26 +40,34 @@ def length_stats(cells: DataFrame, fraction: float | None = 0.01, seed: int = 42
     return LengthStats(float(r[0] or 0.0), float(r[1] or 0.0))
 
 
-def flags(c: Column, stats: LengthStats) -> dict[str, Column]:
+def flags(c: dict[str, Column], stats: LengthStats) -> dict[str, Column]:
     """The Boolean attributes of one cell."""
-    t, k, n = F.trim(c["text"]), kind(c["text"]), F.length(c["text"])
+    t, k, n = c["text"], c["kind"], F.length(c["text"])
     return {
         "ISMERGED": c["colspan"] > 1, "ISBOLD": c["bold"], "ISITALIC": c["italic"], "ISCOLORED": c["bg"] != "none", "ISEMPTY": k == "empty", "ISTEXT": k == "text", "ISNUMERIC": k == "number", "ISDATE": k == "date",
         "ISSHORTTEXT": (k == "text") & (n < F.lit(max(stats.mean - stats.sd, 0.0))), "ISLONGTEXT": (k == "text") & (n > F.lit(stats.mean + stats.sd)), "ISTOTAL": F.contains(F.lower(t), F.lit("total")), "ISUNDERLINED": F.lit(False),
     }
 
 
-def mask(c: Column, stats: LengthStats) -> Column:
-    out = F.lit(0)
+def mask(c: dict[str, Column], stats: LengthStats) -> Column:
+    """One bit for each Boolean attribute."""
+    found, out = flags(c, stats), F.lit(0)
     for i, name in enumerate(BOOLEANS):
-        out = out + F.when(F.coalesce(flags(c, stats)[name], F.lit(False)), 1 << i).otherwise(0)
+        out = out + F.when(F.coalesce(found[name], F.lit(False)), 1 << i).otherwise(0)
     return out
 
 
-def with_masks(rows: DataFrame, stats: LengthStats) -> DataFrame:
+def nested_rows(cells: DataFrame, stats: LengthStats) -> DataFrame:
+    """One record per grid row, its cells in column order; masks are computed on flat cells, inside generated code."""
+    kinded = cells.withColumn("kind", kind(F.col("text")))
+    flat = kinded.withColumn("mask", mask({c: F.col(c) for c in [*CELL, "kind"]}, stats))
+    return flat.groupBy("doc_id", "table_id", "row_no", "label").agg(F.array_sort(F.collect_list(F.struct("col_no", "mask", *DISCRETE))).alias("cells"))
+
+
+def with_masks(rows: DataFrame) -> DataFrame:
     """Rows with their masks and those of the rows before and after in the same table (one window, one shuffle)."""
-    df = rows.withColumn("mask", F.transform("cells", lambda c: mask(c, stats)))
-    for d in DISCRETE:
+    df = rows
+    for d in ("mask", *DISCRETE):
         df = df.withColumn(d, F.col(f"cells.{d}"))
     w = W.partitionBy("table_id").orderBy("row_no")
     for side, f in (("prev", F.lag), ("next", F.lead)):

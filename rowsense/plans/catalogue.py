@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import structure
+from . import relational_ops, structure
 
-MODULES = [structure]
+MODULES = [structure, relational_ops]
 
 
 def queries() -> dict:

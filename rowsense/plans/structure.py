@@ -24,12 +24,12 @@ BIN = "case when c = 0 then '0' when c = r then '0-' when 2 * c <= r then cast(c
 
 
 def masked(spark, d) -> DataFrame:
-    return C.with_masks(C.nested_rows(R.sheet_cells(spark, d)), STATS)
+    return C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS))
 
 
 def raw(spark, d, similarity=False) -> DataFrame:
     """(table_id, row_no, label, r, attr, c) of the Boolean attributes."""
-    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d)), STATS), similarity)
+    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS)), similarity)
     names = list(FLAGS)
     return x.select("table_id", "row_no", "label", "r", F.explode("raw").alias("e")).select("table_id", "row_no", "label", "r", "e.attr", "e.c").where(F.col("attr").isin(*names) if not similarity else F.col("attr").contains(".") & ~F.col("attr").rlike("^(align|font|ISUNDERLINED)"))
 
@@ -95,7 +95,7 @@ END = [6, 1, 3, 0, 0, 5, 6]
 
 
 def viterbi_demo(spark, d) -> DataFrame:
-    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d)), STATS), False)
+    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS)), False)
     c = F.map_from_entries("raw")
     x = x.select("table_id", "row_no", "r", c["ISEMPTY"].alias("empty"), c["ISNUMERIC"].alias("num"), c["ISBOLD"].alias("bold"), c["ISTOTAL"].alias("total"))
     e = F.array(*[F.expr(EMIT[k]).cast("long") for k in LABELS])
@@ -145,7 +145,7 @@ def sheet_features(spark, d, scheme="logbin", tables: str | None = None) -> Data
     cells = R.sheet_cells(spark, d)
     cells = cells.where(tables) if tables else cells
     stats = C.length_stats(cells, None)
-    return C.features(C.counts(C.with_masks(C.nested_rows(cells), stats)), scheme)
+    return C.features(C.counts(C.with_masks(C.nested_rows(cells, stats))), scheme)
 
 
 def crf_label_sheets(spark, d) -> DataFrame:
@@ -224,7 +224,7 @@ def queries() -> dict:
 
 def demo_scores(spark, d) -> DataFrame:
     """Row scores of the fixed integer model, long form."""
-    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d)), STATS), False)
+    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS)), False)
     c = F.map_from_entries("raw")
     x = x.select("table_id", "row_no", "r", c["ISEMPTY"].alias("empty"), c["ISNUMERIC"].alias("num"), c["ISBOLD"].alias("bold"), c["ISTOTAL"].alias("total"))
     return x.select("table_id", "row_no", F.explode(F.array(*[F.struct(F.lit(k).alias("label"), F.expr(EMIT[k]).cast("long").alias("score")) for k in LABELS])).alias("e")).select("table_id", "row_no", "e.*")
