@@ -18,6 +18,8 @@ from __future__ import annotations
 import hashlib
 import json
 import re
+from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import regex
@@ -30,8 +32,10 @@ from .arrowio import append_columns
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 #: Scripts whose character classes are settled; any other character sends its text to the tokenizer's splitter.
 SETTLED = re.compile("[^\x00-ɏΑ-ΡΣ-ϿЀ-ԯ‐-⁞€ぁ-ゖァ-ヺ一-龥가-힣]")
-#: Words that a worker remembers at most; beyond it the memory starts anew.
-REMEMBERED = 400_000
+#: Words that a worker remembers before it starts anew; it keeps the last fill beside the new one.
+REMEMBERED = 250_000
+#: Characters of text whose new words are merged together.
+TOGETHER = 3_000_000
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -58,10 +62,13 @@ class Codec:
         order = np.argsort(key)
         self.keys, self.ranks = key[order], order
         self.made = np.array([vocab[a + b] for a, b in pairs], np.int64)
+        every = np.arange(1 << 16)
+        self.byte_ranks = self.rank_of(self.first[every >> 8], self.first[every & 255])
         self.pattern = regex.compile(PATTERN)
         self.special = re.compile("(" + "|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
         self.path, self._own = path, None
         self.seen: dict[str, tuple[int, str, bytes, tuple[int, ...]]] = {}
+        self.older = dict(self.seen)
 
     def splitter(self, text: str) -> list[str]:
         if not SETTLED.search(text):
@@ -81,54 +88,67 @@ class Codec:
             out += [part] if k % 2 else self.splitter(part) if part else []
         return out
 
-    def merge(self, words: list[bytes]) -> list[np.ndarray]:
-        """Token ids of each word."""
+    def rank_of(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Ranks of symbol pairs by binary search in the sorted pair keys; pairs without a merge rank last."""
+        pair = left << 32 | right
+        at = np.minimum(np.searchsorted(self.keys, pair), len(self.keys) - 1)
+        return np.where(self.keys[at] == pair, self.ranks[at], len(self.ranks))
+
+    def merge(self, words: list[bytes]) -> list[tuple[int, ...]]:
+        """Token ids of each word. A round merges the lowest pair of every word and looks up only pairs that are new."""
         size = np.fromiter(map(len, words), np.int64, len(words))
-        sym = self.first[np.frombuffer(b"".join(words), np.uint8)]
+        raw = np.frombuffer(b"".join(words), np.uint8)
         word = np.repeat(np.arange(len(words)), size)
+        sym, far = self.first[raw], len(self.ranks)
+        rank = np.full(len(sym), far)
+        if len(sym) > 1:
+            rank[:-1] = np.where(word[1:] == word[:-1], self.byte_ranks[raw[:-1].astype(np.int64) << 8 | raw[1:]], far)
         done_sym, done_word = [], []
-        far = len(self.ranks)
         while len(sym):
-            pair = sym[:-1] << 32 | sym[1:]
-            at = np.minimum(np.searchsorted(self.keys, pair), len(self.keys) - 1)
-            rank = np.where((self.keys[at] == pair) & (word[:-1] == word[1:]), self.ranks[at], far)
-            rank = np.append(rank, far)
             starts = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]]))
-            low = np.minimum.reduceat(rank, starts)
-            length = np.diff(np.append(starts, len(word)))
-            live = np.repeat(low < far, length)
+            low = np.repeat(np.minimum.reduceat(rank, starts), np.diff(np.append(starts, len(word))))
+            live = low < far
             if not live.all():
                 done_sym.append(sym[~live])
                 done_word.append(word[~live])
-            hit = live & (rank == np.repeat(low, length))
-            run = np.flatnonzero(hit)
+                sym, word, rank, low = sym[live], word[live], rank[live], low[live]
+            run = np.flatnonzero(rank == low)
             if not len(run):
                 break
             # of neighbours that overlap, every second one from the left merges
-            lead = np.concatenate([[True], (np.diff(run) != 1)])
-            first = np.maximum.accumulate(np.where(lead, run, 0))
-            run = run[(run - first) % 2 == 0]
+            lead = np.concatenate([[True], run[1:] - run[:-1] != 1])
+            if not lead.all():
+                run = run[(run - np.maximum.accumulate(np.where(lead, run, 0))) % 2 == 0]
             sym[run] = self.made[rank[run]]
-            stay = live
+            stay = np.ones(len(sym), bool)
             stay[run + 1] = False
-            sym, word = sym[stay], word[stay]
+            sym, word, rank = sym[stay], word[stay], rank[stay]
+            at = run - np.arange(len(run))
+            for new in (at, at[at > 0] - 1):
+                last = np.minimum(new + 1, len(sym) - 1)
+                rank[new] = np.where((last > new) & (word[last] == word[new]), self.rank_of(sym[new], sym[last]), far)
         if not done_sym:
-            return [np.zeros(0, np.int64) for _ in words]
+            return [() for _ in words]
         sym, word = np.concatenate(done_sym), np.concatenate(done_word)
-        order = np.argsort(word, kind="stable")
-        return np.split(sym[order], np.cumsum(np.bincount(word, minlength=len(words)))[:-1])
+        flat = sym[np.argsort(word, kind="stable")].tolist()
+        ends = np.cumsum(np.bincount(word, minlength=len(words))).tolist()
+        return [tuple(flat[i:j]) for i, j in zip([0, *ends], ends)]
 
     def learn(self, words: set[str]) -> None:
-        """Encode the words that are not remembered."""
-        new = [w for w in words if w not in self.seen]
-        if not new:
-            return
+        """Have all words in ``seen``; those of the last two fills are remembered."""
         if len(self.seen) > REMEMBERED:
-            self.seen.clear()
-            new = list(words)
+            self.older, self.seen = self.seen, {}
+        missing = words.difference(self.seen)
+        new = []
+        for w in missing:
+            known = self.older.get(w)
+            if known is None:
+                new.append(w)
+            else:
+                self.seen[w] = known
         plain = [w for w in new if w not in self.added]
         for w, ids in zip(plain, self.merge([w.encode() for w in plain]) if plain else [], strict=True):
-            self._remember(w, tuple(ids.tolist()))
+            self._remember(w, ids)
         for w in new:
             if w in self.added:
                 self._remember(w, (self.added[w],))
@@ -136,24 +156,30 @@ class Codec:
     def _remember(self, w: str, ids: tuple[int, ...]) -> None:
         self.seen[w] = (len(ids), ",".join(map(str, ids)), b"".join(map(self.token_bytes.__getitem__, ids)), ids)
 
-    def words(self, text: str | None) -> list[tuple[int, str, bytes, tuple[int, ...]]]:
-        ws = self.split(text or "")
-        self.learn(set(ws))
-        return list(map(self.seen.__getitem__, ws))
+    def encoded(self, texts: list[str | None]) -> Iterator[list[tuple[int, str, bytes, tuple[int, ...]]]]:
+        """The words of each text with their tokens; the new words of about ``TOGETHER`` characters are merged together."""
+        held, size = [], 0
+        for k, text in enumerate(texts):
+            held.append(self.split(text or ""))
+            size += len(text or "")
+            if size >= TOGETHER or k == len(texts) - 1:
+                self.learn(set().union(*held))
+                for ws in held:
+                    yield list(map(self.seen.__getitem__, ws))
+                held, size = [], 0
 
     def encode(self, text: str | None) -> list[int]:
-        return [i for w in self.words(text) for i in w[3]]
+        return [i for w in next(self.encoded([text])) for i in w[3]]
 
     def decode(self, ids) -> str:
         return b"".join(map(self.token_bytes.__getitem__, ids)).decode("utf-8", errors="replace")
 
-    def digest(self, text: str | None) -> tuple[int, str, str, list[int]]:
-        found = self.words(text)
-        if not found:
-            return 0, hashlib.sha256(b"").hexdigest(), hashlib.sha256(b"").hexdigest(), []
-        n, ids, raw, tokens = zip(*found)
-        back = b"".join(raw).decode("utf-8", errors="replace").encode()
-        return sum(n), hashlib.sha256(",".join(ids).encode()).hexdigest(), hashlib.sha256(back).hexdigest(), tokens
+    def digests(self, texts: list[str | None]) -> Iterator[tuple[int, str, str, tuple]]:
+        """Number of tokens, digest of the ids, digest of the decoded text and the ids by word, of each text."""
+        for found in self.encoded(texts):
+            n, ids, raw, tokens = zip(*found) if found else ((), (), (), ())
+            back = b"".join(raw).decode("utf-8", errors="replace").encode()
+            yield sum(n), hashlib.sha256(",".join(ids).encode()).hexdigest(), hashlib.sha256(back).hexdigest(), tokens
 
 
 _CODECS: dict[str, Codec] = {}
@@ -184,9 +210,9 @@ def encode_column(docs: DataFrame, path: str | None = None, ids: bool = True) ->
         c = codec(path)
 
         def fn(texts):
-            rows = [c.digest(t) for t in texts]
+            rows = [r if ids else r[:3] for r in c.digests(texts)]
             cols = [[r[k] for r in rows] for k in range(3)]
-            return [*cols, [np.fromiter((i for w in r[3] for i in w), np.int32, r[0]) for r in rows]] if ids else cols
+            return [*cols, [np.fromiter(chain.from_iterable(r[3]), np.int32, r[0]) for r in rows]] if ids else cols
 
         return fn
 
