@@ -33,9 +33,9 @@ PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?
 #: Scripts whose character classes are settled; any other character sends its text to the tokenizer's splitter.
 SETTLED = re.compile("[^\x00-ɏΑ-ΡΣ-ϿЀ-ԯ‐-⁞€ぁ-ゖァ-ヺ一-龥가-힣]")
 #: Words that a worker remembers before it starts anew; it keeps the last fill beside the new one.
-REMEMBERED = 250_000
+REMEMBERED = 60_000
 #: Characters of text whose new words are merged together.
-TOGETHER = 3_000_000
+TOGETHER = 1_500_000
 
 
 def byte_alphabet() -> dict[str, int]:
