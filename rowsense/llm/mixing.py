@@ -117,7 +117,8 @@ def mix(docs: DataFrame, *, alpha: float | None = None, min_entropy: float | Non
     placed = rows.select("*", F.row_number().over(upto).alias("__place"), F.sum("__tok").over(upto.rowsBetween(W.unboundedPreceding, 0)).alias("__cum"))
     reach = F.col("__epoch") * total + F.col("__before") + F.col("__cum") - F.col("__tok")
     shown = placed.join(before, key).where(reach < quota - 0.5).select("__uid", *PLACES)
-    return keyed.join(shown, "__uid").select(*docs.columns, *PLACES)
+    # shown grows with the corpus: never broadcast it, however small it may look
+    return keyed.join(shown.hint("merge"), "__uid").select(*docs.columns, *PLACES)
 
 
 def op2_temperature_mixing(spark, sf_dir: str) -> DataFrame:
