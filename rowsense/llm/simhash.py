@@ -173,7 +173,8 @@ def classes(fps: DataFrame) -> DataFrame:
     nodes = materialise(fps.groupBy("__fp").agg(F.min("doc_id").alias("__doc")), "simhash-nodes")
     roots = components(near_links(nodes, nodes.count())).select(F.col("node").alias("__fp"), F.col("root").alias("__root"))
     rooted = nodes.join(roots, "__fp", "left").select("__fp", "__doc", F.coalesce("__root", "__fp").alias("__root"))
-    low = rooted.groupBy("__root").agg(F.min("__doc").alias("component_id"))
+    # stored, so that the join below may split a root that most nodes share
+    low = materialise(rooted.groupBy("__root").agg(F.min("__doc").alias("component_id")), "simhash-roots")
     return materialise(rooted.join(low, "__root").select("__fp", "component_id", "__root"), "simhash-classes")
 
 
