@@ -89,16 +89,16 @@ def lzw_encode(raw: bytes) -> bytes:
         put(table[prefix] if len(prefix) > 1 else prefix[0])
         table[longer] = size
         size += 1
-        if size + 1 > (1 << bits) - 1 and bits < 12:
+        if size > (1 << bits) - 1 and bits < 12:
             bits += 1
-        if size >= 4094:
+        if size == 4094:
             put(256)
             table, bits, size = {}, 9, 258
         prefix = longer[-1:]
     if prefix:
         put(table[prefix] if len(prefix) > 1 else prefix[0])
         size += 1
-        if size + 1 > (1 << bits) - 1 and bits < 12:
+        if size > (1 << bits) - 1 and bits < 12:
             bits += 1
     put(257)
     if n_bits:
