@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import relational_ops, structure
+from . import experiments, relational_ops, structure
 
-MODULES = [structure, relational_ops]
+MODULES = [structure, relational_ops, experiments]
 
 
 def queries() -> dict:
