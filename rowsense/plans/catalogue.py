@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+from ..streaming import events
 from . import experiments, relational_ops, structure
 
-MODULES = [structure, relational_ops, experiments]
+MODULES = [structure, relational_ops, experiments, events]
 
 
 def queries() -> dict:
