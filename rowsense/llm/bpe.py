@@ -19,7 +19,6 @@ import hashlib
 import json
 import re
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import regex
@@ -33,7 +32,7 @@ PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?
 #: Scripts whose character classes are settled; any other character sends its text to the tokenizer's splitter.
 SETTLED = re.compile("[^\x00-ɏΑ-ΡΣ-ϿЀ-ԯ‐-⁞€ぁ-ゖァ-ヺ一-龥가-힣]")
 #: Words that a worker remembers before it starts anew; it keeps the last fill beside the new one.
-REMEMBERED = 60_000
+REMEMBERED = 120_000
 #: Characters of text whose new words are merged together.
 TOGETHER = 1_500_000
 
@@ -67,7 +66,7 @@ class Codec:
         self.pattern = regex.compile(PATTERN)
         self.special = re.compile("(" + "|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
         self.path, self._own = path, None
-        self.seen: dict[str, tuple[int, str, bytes, tuple[int, ...]]] = {}
+        self.seen: dict[str, tuple[int, str, bytes]] = {}
         self.older = dict(self.seen)
 
     def splitter(self, text: str) -> list[str]:
@@ -154,9 +153,9 @@ class Codec:
                 self._remember(w, (self.added[w],))
 
     def _remember(self, w: str, ids: tuple[int, ...]) -> None:
-        self.seen[w] = (len(ids), ",".join(map(str, ids)), b"".join(map(self.token_bytes.__getitem__, ids)), ids)
+        self.seen[w] = (len(ids), ",".join(map(str, ids)), b"".join(map(self.token_bytes.__getitem__, ids)))
 
-    def encoded(self, texts: list[str | None]) -> Iterator[list[tuple[int, str, bytes, tuple[int, ...]]]]:
+    def encoded(self, texts: list[str | None]) -> Iterator[list[tuple[int, str, bytes]]]:
         """The words of each text with their tokens; the new words of about ``TOGETHER`` characters are merged together."""
         held, size = [], 0
         for k, text in enumerate(texts):
@@ -169,17 +168,18 @@ class Codec:
                 held, size = [], 0
 
     def encode(self, text: str | None) -> list[int]:
-        return [i for w in next(self.encoded([text])) for i in w[3]]
+        return [int(i) for w in next(self.encoded([text])) for i in w[1].split(",")]
 
     def decode(self, ids) -> str:
         return b"".join(map(self.token_bytes.__getitem__, ids)).decode("utf-8", errors="replace")
 
-    def digests(self, texts: list[str | None]) -> Iterator[tuple[int, str, str, tuple]]:
-        """Number of tokens, digest of the ids, digest of the decoded text and the ids by word, of each text."""
+    def digests(self, texts: list[str | None]) -> Iterator[tuple[int, str, str, str]]:
+        """Number of tokens, digest of the ids, digest of the decoded text and the ids, joined by commas, of each text."""
         for found in self.encoded(texts):
-            n, ids, raw, tokens = zip(*found) if found else ((), (), (), ())
+            n, ids, raw = zip(*found) if found else ((), (), ())
+            ids = ",".join(ids)
             back = b"".join(raw).decode("utf-8", errors="replace").encode()
-            yield sum(n), hashlib.sha256(",".join(ids).encode()).hexdigest(), hashlib.sha256(back).hexdigest(), tokens
+            yield sum(n), hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(back).hexdigest(), ids
 
 
 _CODECS: dict[str, Codec] = {}
@@ -212,7 +212,7 @@ def encode_column(docs: DataFrame, path: str | None = None, ids: bool = True) ->
         def fn(texts):
             rows = [r if ids else r[:3] for r in c.digests(texts)]
             cols = [[r[k] for r in rows] for k in range(3)]
-            return [*cols, [np.fromiter(chain.from_iterable(r[3]), np.int32, r[0]) for r in rows]] if ids else cols
+            return [*cols, [np.fromstring(r[3], np.int32, sep=",") if r[3] else np.zeros(0, np.int32) for r in rows]] if ids else cols
 
         return fn
 
