@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..common import materialise
 from ..model import LABELS
 
 #: Fixed: common table patterns, a star marks a block that repeats.
@@ -78,9 +79,9 @@ def argmax(scores: DataFrame, key: list[str], labels: list[str]) -> DataFrame:
     return scores.groupBy(*key).agg(F.max_by("label", F.struct("score", -at)).alias("assigned"))
 
 
-def automaton_path(scores: list[dict[str, float]], moves=MOVES, emits=EMITS, accept: str = ACCEPT) -> tuple[str, bool]:
+def automaton_path(scores: list[dict[str, float]], moves=MOVES, emits=EMITS, accept: str = ACCEPT, labels: list[str] = LABELS, start: str = "") -> tuple[str, bool]:
     """Labels of highest total score that some accepted walk emits; without one, each row's best label and False."""
-    state: dict[str, tuple[float, str]] = {"S": (0.0, "")}
+    state: dict[str, tuple[float, str]] = {start or "S": (0.0, "")}
     for row in scores:
         nxt: dict[str, tuple[float, str]] = {}
         for s, (total, path) in state.items():
@@ -93,10 +94,10 @@ def automaton_path(scores: list[dict[str, float]], moves=MOVES, emits=EMITS, acc
     done = [v for t, v in state.items() if t in accept and v[0] > float("-inf")]
     if done and scores:
         return max(done, key=lambda v: (v[0], v[1]))[1], True
-    return "".join(max(LABELS, key=lambda x: (r.get(x, float("-inf")), -LABELS.index(x))) for r in scores), False
+    return "".join(max(labels, key=lambda x: (r.get(x, float("-inf")), -labels.index(x))) for r in scores), False
 
 
-def automaton_decode(scores: DataFrame, table: str = "table_id", order: str = "row_no") -> DataFrame:
+def automaton_decode(scores: DataFrame, table: str = "table_id", order: str = "row_no", moves=MOVES, emits=EMITS, accept: str = ACCEPT, labels: list[str] = LABELS, start: str = "") -> DataFrame:
     """(table, labels, adheres) of row scores (table, order, label, score), a table at a time in Arrow."""
     one = scores.groupBy(table, order).agg(F.map_from_entries(F.collect_list(F.struct("label", F.col("score").cast("double")))).alias("m"))
     nested = one.groupBy(table).agg(F.transform(F.array_sort(F.collect_list(F.struct(order, F.map_entries("m").alias("e")))), lambda s: s["e"]).alias("rows"))
@@ -105,12 +106,18 @@ def automaton_decode(scores: DataFrame, table: str = "table_id", order: str = "r
         import pyarrow as pa
 
         for b in batches:
-            found = [automaton_path([{x["key"]: x["value"] for x in r} for r in rows]) for rows in b.column(1).to_pylist()]
+            found = [automaton_path([{x["key"]: x["value"] for x in r} for r in rows], moves, emits, accept, labels, start) for rows in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([f[0] for f in found]), pa.array([f[1] for f in found], pa.bool_())], names=[table, "labels", "adheres"])
 
     return nested.mapInArrow(run, f"{table} long, labels string, adheres boolean")
 
 
+def score_threshold(scored: DataFrame, least: float = 0.995) -> float:
+    """Cut of the mean log-probability that keeps at least this share of the truly relational training tables (``truth``)."""
+    found = scored.where("truth").agg(F.percentile_approx("mean_logprob", 1 - least, 10_000)).first()[0]
+    return float("-inf") if found is None else float(found)
+
+
 # measures over predictions (table_id, row_no, truth, assigned)
 
 
@@ -184,6 +191,12 @@ def merged_fill(cells: DataFrame) -> DataFrame:
 
 
 def assign_folds(docs: DataFrame, k: int = 10, key: str = "doc_id") -> DataFrame:
-    """Folds of equal size by document, for a collection of annotated documents."""
-    one = docs.select(key).distinct()
-    return one.select(key, ((F.row_number().over(W.orderBy(key)) - 1) % k).cast("int").alias("fold"))
+    """Folds of equal size by document, in the order of the key. Ranks are counted inside ranges of keys, so no task sees all documents."""
+    spark = docs.sparkSession
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
+    one = docs.select(key).distinct().repartitionByRange(parts, key).withColumn("__part", F.spark_partition_id())
+    one = materialise(one, "folds")
+    sizes = one.groupBy("__part").agg(F.count("*").alias("__n"))  # a row for each range
+    before = sizes.select("__part", F.coalesce(F.sum("__n").over(W.orderBy("__part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__before"))
+    rank = F.row_number().over(W.partitionBy("__part").orderBy(key)) - 1
+    return one.join(F.broadcast(before), "__part").select(key, ((F.col("__before") + rank) % k).cast("int").alias("fold"))

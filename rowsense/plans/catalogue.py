@@ -3,9 +3,9 @@
 from __future__ import annotations
 
 from ..streaming import events
-from . import experiments, relational_ops, structure
+from . import experiments, more_ops, relational_ops, structure
 
-MODULES = [structure, relational_ops, experiments, events]
+MODULES = [structure, relational_ops, more_ops, experiments, events]
 
 
 def queries() -> dict:
