@@ -201,3 +201,37 @@ def test_stream_equals_batch(spark):
     got = S.queries()["op_stream_tumbling"](spark, d).collect()
     want = spark.read.parquet(f"{d}/events.parquet").groupBy(F.date_trunc("hour", "ts").cast("timestamp").alias("at"), "event_type").count().collect()
     assert sorted(map(tuple, got)) == sorted(map(tuple, want))
+
+
+def test_stateful_pieces_over_batches(spark, tmp_path):
+    from rowsense.streaming import events as S
+
+    e = spark.read.parquet("/root/testdata/sf0.001/events.parquet")
+    days = [("< 10", 0), (">= 10", 1)]
+    for cond, k in days:
+        e.where(f"day(ts) {cond}").coalesce(1).write.parquet(f"{tmp_path}/in/{k}")
+    old = e.where("user_id is not null").orderBy("ts").limit(1)
+    old.coalesce(1).write.parquet(f"{tmp_path}/in/2")
+    pieces = []
+    for k in range(3):  # one query over a growing folder: the state goes on from batch to batch
+        import shutil
+
+        for f in (tmp_path / "in" / str(k)).glob("*.parquet"):
+            (tmp_path / "live").mkdir(exist_ok=True)
+            shutil.copy(f, tmp_path / "live" / f"{k}-{f.name}")
+        q = S.run_pieces(S.read_events(spark, f"{tmp_path}/live"))
+        got = []
+        q.writeStream.outputMode("append").trigger(availableNow=True).option("checkpointLocation", f"{tmp_path}/state").foreachBatch(lambda b, n: got.extend(b.collect())).start().awaitTermination()
+        pieces += got
+    by = {}
+    for r in sorted(pieces, key=lambda r: r["seq"]):
+        by[r["user_id"]] = by.get(r["user_id"], "") + r["piece"]
+    from rowsense.plans import structure
+
+    assert by == {r["user_id"]: r["pattern"] for r in structure.events_runs(spark, "/root/testdata/sf0.001").collect()}
+    assert sum(r["late"] for r in pieces) == 1
+
+
+def test_folds_follow_the_key_order(spark):
+    df = spark.range(1000).select((F.col("id") * 7 % 1000).alias("doc_id"))
+    assert all(r["fold"] == r["doc_id"] % 10 for r in L.assign_folds(df).collect())
