@@ -7,6 +7,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def session(app: str = "rowsense", cores: str = "8") -> SparkSession:
@@ -47,6 +48,12 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small(df: DataFrame, name: str, most: int = 1_000_000) -> DataFrame:
+    """df, written once and broadcast only if it has at most so many rows; beyond that joins shuffle, where AQE splits skewed keys."""
+    kept = materialise(df, name)
+    return F.broadcast(kept) if kept.count() <= most else kept
+
+
 def remove(df: DataFrame) -> None:
     """Delete the files behind a frame that materialise() made, once nothing reads them any more."""
     spark = df.sparkSession

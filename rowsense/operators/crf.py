@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..common import materialise
+from ..common import materialise, small
 
 
 @dataclass
@@ -108,7 +108,7 @@ def sequences(feats: DataFrame, vocab: dict[str, int], labels: list[str], folds:
     y = F.array_position(F.array(*map(F.lit, labels)), F.col("label")).cast("int") - 1
     one = rows.groupBy("doc_id", "table_id").agg(F.array_sort(F.collect_list(F.struct("row_no", "fs", y.alias("y")))).alias("s"))
     out = one.select("doc_id", "table_id", F.size("s").alias("n"), F.transform("s", lambda x: F.size(x["fs"])).alias("sizes"), F.flatten(F.transform("s", lambda x: x["fs"]["id"])).alias("ids"), F.flatten(F.transform("s", lambda x: x["fs"]["value"])).alias("vals"), F.col("s.y").alias("y"))
-    return out.join(F.broadcast(folds), "doc_id") if folds is not None else out.withColumn("fold", F.lit(-1))
+    return out.join(small(folds, "fold-of"), "doc_id") if folds is not None else out.withColumn("fold", F.lit(-1))
 
 
 def vocabulary(feats: DataFrame, min_count: int = 1) -> dict[str, int]:

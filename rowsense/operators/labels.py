@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..common import materialise
+from ..common import materialise, small
 from ..model import LABELS
 
 #: Fixed: common table patterns, a star marks a block that repeats.
@@ -69,7 +69,7 @@ def bayes_scores(feats: DataFrame, key: list[str], labels: list[str], alpha: flo
     ll = table.select("feature", "label", unit((F.coalesce("n", F.lit(0)) + alpha) / (F.coalesce("rows", F.lit(0)) + alpha * F.col("values"))).alias("ll"))
     total = rows.agg(F.sum("rows").alias("total"))
     prior = every.join(rows, "label", "left").crossJoin(F.broadcast(total)).select("label", unit((F.coalesce("rows", F.lit(0)) + alpha) / (F.col("total") + alpha * len(labels))).alias("lp"))
-    summed = feats.select(*key, "feature").join(F.broadcast(ll), "feature").groupBy(*key, "label").agg(F.sum("ll").alias("s"))
+    summed = feats.select(*key, "feature").join(small(ll, "bayes-table"), "feature").groupBy(*key, "label").agg(F.sum("ll").alias("s"))
     return summed.join(F.broadcast(prior), "label").select(*key, "label", (F.col("s") + F.col("lp")).alias("score"))
 
 

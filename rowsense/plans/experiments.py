@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..common import materialise
+from ..common import materialise, small
 from ..common import table as T
 from ..functions import cells as C
 from ..model import LABELS
@@ -41,7 +41,7 @@ def crf_predictions(cells: DataFrame, scheme: str, k: int = 10, max_iter: int =
 def bayes_predictions(cells: DataFrame, k: int = 10, alpha: float = 1.0) -> DataFrame:
     """Bayes scores over log bins and the automaton; a fold's counts are all counts less its own."""
     counted = C.counts(C.with_masks(C.nested_rows(cells, C.length_stats(cells, None))), False)
-    feats = C.features(counted, "logbin").join(F.broadcast(L.assign_folds(counted, k)), "doc_id")
+    feats = C.features(counted, "logbin").join(small(L.assign_folds(counted, k), "fold-of"), "doc_id")
     flat = materialise(feats.select("fold", "table_id", "row_no", "label", F.explode("feats.name").alias("feature")).withColumn("attr", F.substring_index("feature", "=", 1)), "bayes")
     spark = cells.sparkSession
     base = spark.createDataFrame([(f, y) for f in range(k) for y in LABELS], "fold int, y string")
@@ -54,7 +54,7 @@ def bayes_predictions(cells: DataFrame, k: int = 10, alpha: float = 1.0) -> Data
     names = alln.select("feature", "attr").distinct().join(sizes, "attr")
     grid = F.broadcast(lab).crossJoin(names).join(alln.drop("attr"), ["feature", "y"], "left").join(by.drop("attr"), ["fold", "feature", "y"], "left")  # folds x labels x vocabulary
     ll = grid.select("fold", "feature", "y", F.log((F.coalesce("all", F.lit(0)) - F.coalesce("n", F.lit(0)) + alpha) / (F.col("r") + alpha * F.col("v"))).alias("ll"))
-    scores = flat.join(F.broadcast(ll), ["fold", "feature"]).groupBy("fold", "table_id", "row_no", F.col("y")).agg(F.sum("ll").alias("s"))
+    scores = flat.join(small(ll, "bayes-table"), ["fold", "feature"]).groupBy("fold", "table_id", "row_no", F.col("y")).agg(F.sum("ll").alias("s"))
     scored = scores.join(F.broadcast(lab), ["fold", "y"]).select("table_id", "row_no", F.col("y").alias("label"), (F.col("s") + F.log(F.col("r") + alpha)).alias("score"))
     path = L.automaton_decode(scored).select("table_id", F.posexplode(F.split("labels", "")).alias("row_no", "assigned"))
     return path.join(flat.select("table_id", "row_no", F.col("label").alias("truth")).distinct(), ["table_id", "row_no"])
@@ -63,7 +63,7 @@ def bayes_predictions(cells: DataFrame, k: int = 10, alpha: float = 1.0) -> Data
 def header_predictions(cells: DataFrame, k: int = 10, first: bool = False) -> DataFrame:
     rows = materialise(header.row_features(cells), "header-rows")
     folds = L.assign_folds(rows, k)
-    rows = materialise(rows.join(F.broadcast(folds), "doc_id"), "header-folds")
+    rows = materialise(rows.join(small(folds, "fold-of"), "doc_id"), "header-folds")
     out = None
     for f in range(k):
         rules = header.fit(rows.where(F.col("fold") != f), "hd" if first else "all")
