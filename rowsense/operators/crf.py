@@ -302,3 +302,49 @@ def native_path(emissions: Column, trans: list[list[int]], start: list[int], end
         return F.struct(*cells)
 
     return F.aggregate(F.slice(emissions, 2, F.size(emissions)), first, step, lambda acc: best(acc, 0, lambda i, j: end[i])["p"])
+
+
+def decode_blocks(rows: DataFrame, trans, start, end, labels: list[str], block: int = 4096) -> DataFrame:
+    """Best paths of tables of any length, from rows (table_id, row_no from 0 without gaps, e array<bigint>).
+
+    Each block of rows becomes one max-plus matrix; a table's matrices, few and small, fix the labels at
+    its block edges; then every block is decoded alone. No task holds more rows than a block, so one table
+    may hold most rows. Ties go to the lower label, as in the other decoders.
+    """
+    trans, start, end = (np.asarray(x, np.int64) for x in (trans, start, end))
+    k = len(labels)
+    cut = rows.select("table_id", "row_no", "e", (F.col("row_no") / block).cast("long").alias("block"))
+
+    def product(key, part):
+        part = part.sort_by("row_no")
+        e = np.array(part.column("e").to_pylist(), np.int64)
+        p = np.broadcast_to(start + e[0], (k, k)) if key[1].as_py() == 0 else trans + e[0]
+        for x in e[1:]:
+            p = (p[:, :, None] + trans[None]).max(1) + x
+        return pa.table({"table_id": [key[0].as_py()], "block": [key[1].as_py()], "p": [p.ravel().tolist()]})
+
+    def edges(key, part):
+        part = part.sort_by("block")
+        ps = [np.array(x, np.int64).reshape(k, k) for x in part.column("p").to_pylist()]
+        best = [ps[0][0]]
+        for p in ps[1:]:
+            best.append((best[-1][:, None] + p).max(0))
+        last = [int((best[-1] + end).argmax())]
+        for i in range(len(ps) - 1, 0, -1):
+            last.append(int((best[i - 1] + ps[i][:, last[-1]]).argmax()))
+        last = last[::-1]
+        return pa.table({"table_id": pa.array([key[0].as_py()] * len(ps), pa.int64()), "block": part.column("block"), "before": pa.array([-1, *last[:-1]], pa.int64()), "last": pa.array(last, pa.int64())})
+
+    def inside(key, part, edge):
+        part = part.sort_by("row_no")
+        e = np.array(part.column("e").to_pylist(), np.int64)
+        before, last = edge.column("before")[0].as_py(), edge.column("last")[0].as_py()
+        only = np.full(k, np.iinfo(np.int64).min // 4)
+        only[last] = 0
+        path = viterbi(e[None], trans, start if before < 0 else trans[before], only)[0][0]
+        return pa.table({"table_id": part.column("table_id"), "row_no": part.column("row_no"), "assigned": [labels[i] for i in path]})
+
+    ids = cut.schema["table_id"].dataType.simpleString(), cut.schema["row_no"].dataType.simpleString()
+    ps = cut.groupBy("table_id", "block").applyInArrow(product, f"table_id {ids[0]}, block long, p array<bigint>")
+    fixed = ps.groupBy("table_id").applyInArrow(edges, f"table_id {ids[0]}, block long, before long, last long")
+    return cut.groupBy("table_id", "block").cogroup(fixed.groupBy("table_id", "block")).applyInArrow(inside, f"table_id {ids[0]}, row_no {ids[1]}, assigned string")

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from ..streaming import events
+from ..streaming import events, paths
 from . import experiments, more_ops, relational_ops, structure
 
-MODULES = [structure, relational_ops, more_ops, experiments, events]
+MODULES = [structure, relational_ops, more_ops, experiments, events, paths]
 
 
 def queries() -> dict:

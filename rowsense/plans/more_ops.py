@@ -155,6 +155,23 @@ _ROWF = f"(select table_id, row_no, label, avg(case when kind = 'number' then 1.
 _LEN_CASE = "case when len <= 99 then 'short' when len <= 999 then 'middle' else 'long' end"
 
 
+#: The largest lines of each order by a lateral subquery, in text that both engines read.
+LATERAL_SQL = "select o_orderkey, m.top, m.n from orders, lateral (select max(l_quantity) as top, count(*) as n from lineitem where l_orderkey = o_orderkey) m"
+#: Widths up to 64 with their width class, by recursion.
+RECURSIVE_SQL = "with recursive w(r, b) as (select 1, 0 union all select r + 1, case when r + 1 >= 2 * (1 << b) then b + 1 else b end from w where r < 64) select b, count(*) as n, min(r) as lo, max(r) as hi from w group by b"
+
+
+def _sql(s, d, text: str) -> DataFrame:
+    R.views(s, d, [n for n in R.BASE if n in text])
+    return s.sql(text)
+
+
+def ledger_patterns(s, d) -> DataFrame:
+    """Collapsed label patterns of the tall tables."""
+    rows = R.run(s, d, R.LEDGER_ROWS)
+    return L.sequences(rows, ["table_id"], "row_no").select(L.collapse(F.col("labels")).alias("pattern")).groupBy("pattern").agg(_n())
+
+
 def table_of() -> dict:
     """name -> (query, oracle SQL or None)."""
     o = lambda s, d: T(s, d, "orders")
@@ -166,6 +183,18 @@ def table_of() -> dict:
         "op_join_self": (adjacent, f"select a.label, b.label as next, count(*) as n from ({R.TURNS}) a join ({R.TURNS}) b on a.conv_id = b.conv_id and b.turn = a.turn + 1 group by 1, 2"),
         "op_agg_hash": (lambda s, d: li(s, d).groupBy("l_returnflag", "l_linestatus").agg(_n(), F.sum("l_quantity").alias("q"), F.max("l_shipdate").alias("last")), "select l_returnflag, l_linestatus, count(*) as n, sum(l_quantity) as q, max(l_shipdate) as last from lineitem group by 1, 2"),
         "op_agg_approx": (approx, None),
+        "grid_ledgers": (lambda s, d: R.ledger_cells(s, d).select("table_id", "row_no", "col_no", "text", "bold", "align", "label"), f"select table_id, row_no, col_no, text, bold, align, label from ({R.LEDGER_CELLS})"),
+        "pattern_ledgers": (ledger_patterns, f"with l as (select table_id, row_no, label, lag(label) over (partition by table_id order by row_no) as before from ({R.LEDGER_ROWS})), p as (select table_id, string_agg(label, '' order by row_no) as pattern from l where before is null or before <> label group by 1) select pattern, count(*) as n from p group by 1"),
+        "op_lateral": (lambda s, d: _sql(s, d, LATERAL_SQL), LATERAL_SQL),
+        "op_recursive": (lambda s, d: _sql(s, d, RECURSIVE_SQL), RECURSIVE_SQL),
+        "op_variant": (
+            lambda s, d: e(s, d).select("event_id", F.try_variant_get(F.try_parse_json("props"), "$.k", "bigint").alias("k")),
+            "select event_id, try_cast(json_extract_string(props, '$.k') as bigint) as k from events",
+        ),
+        "op_listagg": (
+            lambda s, d: T(s, d, "nation").groupBy("n_regionkey").agg(F.expr("listagg(n_name, '; ') within group (order by n_name)").alias("names"), F.bool_and(F.length("n_name") > 4).alias("all_long"), F.max_by("n_name", "n_nationkey").alias("last")),
+            "select n_regionkey, string_agg(n_name, '; ' order by n_name) as names, bool_and(length(n_name) > 4) as all_long, max_by(n_name, n_nationkey) as last from nation group by 1",
+        ),
         "op_grouping_sets": (lambda s, d: o(s, d).groupingSets([["o_orderstatus"], ["o_orderpriority"], []], "o_orderstatus", "o_orderpriority").agg(_n(), F.grouping_id().cast("long").alias("gid")), "select o_orderstatus, o_orderpriority, count(*) as n, cast(grouping(o_orderstatus, o_orderpriority) as bigint) as gid from orders group by grouping sets ((o_orderstatus), (o_orderpriority), ())"),
         "op_win_rows": (win_rows, "select event_id, cast(sum(case when event_type = 'purchase' then 1 else 0 end) over (partition by user_id order by ts, event_id rows unbounded preceding) as bigint) as grp from events"),
         "op_win_range": (win_range, "select event_id, count(*) over (partition by user_id order by ts range between interval 1 day preceding and current row) as n from events"),

@@ -94,26 +94,40 @@ START = [0, 9, 1, 9, 0, 0, 0]
 END = [6, 1, 3, 0, 0, 5, 6]
 
 
-def viterbi_demo(spark, d) -> DataFrame:
+def demo_emissions(spark, d) -> DataFrame:
     x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS)), False)
     c = F.map_from_entries("raw")
     x = x.select("table_id", "row_no", "r", c["ISEMPTY"].alias("empty"), c["ISNUMERIC"].alias("num"), c["ISBOLD"].alias("bold"), c["ISTOTAL"].alias("total"))
-    e = F.array(*[F.expr(EMIT[k]).cast("long") for k in LABELS])
-    seqs = x.select("table_id", "row_no", e.alias("e")).groupBy("table_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("row_no", "e"))), lambda s: s["e"]).alias("es"))
+    return x.select("table_id", "row_no", F.array(*[F.expr(EMIT[k]).cast("long") for k in LABELS]).alias("e"))
+
+
+def viterbi_demo(spark, d) -> DataFrame:
+    seqs = demo_emissions(spark, d).groupBy("table_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("row_no", "e"))), lambda s: s["e"]).alias("es"))
     return seqs.select("table_id", crf.native_path(F.col("es"), TRANS, START, END, LABELS).alias("labels"))
 
 
-def viterbi_sql() -> str:
-    k = range(7)
-    e = ", ".join(f"cast({EMIT[x]} as bigint) as e{j}" for j, x in enumerate(LABELS))
+def viterbi_blocks(spark, d) -> DataFrame:
+    """The same paths from the block decoder, with blocks so small that most tables have several."""
+    rows = crf.decode_blocks(demo_emissions(spark, d), TRANS, START, END, LABELS, block=8)
+    return rows.groupBy("table_id").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("row_no", "assigned"))), lambda s: s["assigned"]), "").alias("labels"))
+
+
+def path_sql(rows: str, labels: list[str], trans, start, end) -> str:
+    """Best path by recursion; ``rows`` gives a relation e of table_id, row_no and one score e0, e1 .. for each label."""
+    k = range(len(labels))
     pick = lambda j, extra, what: "case " + " ".join(f"when s{i} + {extra(i, j)} = greatest({', '.join(f's{q} + {extra(q, j)}' for q in k)}) then {what(i)}" for i in k) + " end"
-    step = ", ".join(f"greatest({', '.join(f's{i} + {TRANS[i][j]}' for i in k)}) + e{j}, {pick(j, lambda i, j: TRANS[i][j], lambda i: f'p{i}')} || '{LABELS[j]}'" for j in k)
-    return f"""with recursive {KINDED}, c as (select table_id, row_no, count(*) as r, {", ".join(f"sum(case when {FLAGS[n]} then 1 else 0 end) as {a}" for n, a in zip(COUNTS, ("empty", "num", "bold", "total")))} from k group by 1, 2),
-    e as (select table_id, row_no, {e} from c), v(table_id, row_no, {", ".join(f"s{j}, p{j}" for j in k)}) as (
-      select table_id, row_no, {", ".join(f"e{j} + {START[j]}, '{LABELS[j]}'" for j in k)} from e where row_no = 0
+    step = ", ".join(f"greatest({', '.join(f's{i} + {trans[i][j]}' for i in k)}) + e{j}, {pick(j, lambda i, j: trans[i][j], lambda i: f'p{i}')} || '{labels[j]}'" for j in k)
+    return f"""with recursive {rows}, v(table_id, row_no, {", ".join(f"s{j}, p{j}" for j in k)}) as (
+      select table_id, row_no, {", ".join(f"e{j} + {start[j]}, '{labels[j]}'" for j in k)} from e where row_no = 0
       union all select v.table_id, e.row_no, {step} from v join e on e.table_id = v.table_id and e.row_no = v.row_no + 1),
     n as (select table_id, max(row_no) as last from e group by 1)
-    select v.table_id, {pick(0, lambda i, j: END[i], lambda i: f"p{i}")} as labels from v join n on n.table_id = v.table_id and n.last = v.row_no"""
+    select v.table_id, {pick(0, lambda i, j: end[i], lambda i: f"p{i}")} as labels from v join n on n.table_id = v.table_id and n.last = v.row_no"""
+
+
+def viterbi_sql() -> str:
+    e = ", ".join(f"cast({EMIT[x]} as bigint) as e{j}" for j, x in enumerate(LABELS))
+    counts = ", ".join(f"sum(case when {FLAGS[n]} then 1 else 0 end) as {a}" for n, a in zip(COUNTS, ("empty", "num", "bold", "total")))
+    return path_sql(f"{KINDED}, c as (select table_id, row_no, count(*) as r, {counts} from k group by 1, 2), e as (select table_id, row_no, {e} from c)", LABELS, TRANS, START, END)
 
 
 # learned models on the conversations: real labels
@@ -200,6 +214,7 @@ def queries() -> dict:
         "nb_counts": lambda s, d: L.bayes_counts(turn_feats(s, d)),
         "nb_argmax": nb_argmax,
         "viterbi_demo": viterbi_demo,
+        "viterbi_blocks": viterbi_blocks,
         "automaton_sheets": lambda s, d: L.automaton_decode(demo_scores(s, d)),
         "crossval_turns": crossval_turns,
         "crf_label_sheets": crf_label_sheets,
@@ -260,6 +275,7 @@ def oracle_sql() -> dict:
         "nb_counts": NB_SQL + " select feature, label, n from n",
         "nb_argmax": NB_SQL + " select conv_id, turn, arg_max(label, (score, case label when 'A' then 3 when 'S' then 2 else 1 end)) as assigned from sc group by 1, 2",
         "viterbi_demo": viterbi_sql(),
+        "viterbi_blocks": viterbi_sql(),
         "fold_assign": "select c_custkey as doc_id, cast((row_number() over (order by c_custkey) - 1) % 10 as int) as fold from customer",
         "denormalised": f"with d as (select * from {CELLS} where table_id % 10 = 4) select table_id, row_no, text, (select arg_max(g.text, g.row_no) from d g where g.label = 'G' and g.col_no = 0 and g.table_id = d.table_id and g.row_no < d.row_no) as category from d where label = 'D' and col_no = 1",
         "schema_columns": f"with {KINDED}, n as (select table_id, col_no, coalesce(nullif(string_agg(text, ' / ' order by row_no) filter (text <> ''), ''), 'col_' || cast(col_no as varchar)) as name from k where label = 'H' group by 1, 2), t as (select table_id, col_no, kind, count(*) as n from k where label = 'D' and kind <> 'empty' group by 1, 2, 3), b as (select table_id, col_no, arg_max(kind, (n, case kind when 'text' then 3 when 'number' then 2 else 1 end)) as type, max(n) as n_type, sum(n) as n_all from t group by 1, 2) select n.table_id, n.col_no, name, type, n_type, n_all from n left join b on b.table_id = n.table_id and b.col_no = n.col_no",

@@ -67,6 +67,26 @@ select doc_id, table_id, row_no, cast(col_no as int) as col_no, cast(n_cols as i
 from (SHEET_ROWS_HERE) r cross join {_COLS} c where col_no < n_cols
 """.replace("SHEET_ROWS_HERE", SHEET_ROWS)
 
+#: Ledgers: one tall table for each customer with lines, a group for each order.
+LEDGER_ROWS = f"""
+with {_LINES}
+c as (select cust, c_name, c_mktsegment, case cust % 4 when 0 then 3 when 1 then 5 when 2 then 7 else 10 end as w from o where k in (select k from sums) group by cust, c_name, c_mktsegment),
+parts as (
+  select cust, 0 as sec, cast(0 as bigint) as k, 0 as gi, 'T' as label, 0 as ri from c
+  union all select cust, 1, 0, 0, 'H', 2 from c
+  union all select cust, 2, k, 0, 'G', 0 from o where cust % 2 = 0 and k in (select k from sums)
+  union all select cust, 2, k, 2, 'A', 0 from o where cust % 5 = 0 and k in (select k from sums)),
+rows0 as (
+  select cust, sec, k, gi, label, ri, 0 as ln, 0 as pk, 0 as sk, cast(null as string) as p_name, cast(null as string) as p_brand, cast(null as bigint) as qty, cast(null as decimal(12,2)) as price, cast(null as decimal(12,2)) as disc, cast(null as decimal(12,2)) as tax, cast(null as string) as shipped, cast(null as string) as flag, cast(null as string) as status from parts
+  union all
+  select cust, 2, l.k, 1, 'D', 0, l_linenumber, l_partkey, l_suppkey, p_name, p_brand, qty, price, disc, tax, cast(shipped as string), flag, status from l join o on o.k = l.k)
+select c.cust as doc_id, 1000000000 + c.cust as table_id, cast(row_number() over (partition by c.cust order by r.sec, r.k, r.gi, r.ln, r.pk, r.sk, r.price, r.qty, r.disc, r.tax, r.shipped, r.flag, r.status) - 1 as int) as row_no,
+       c.w as n_cols, c.cust, c.c_name, c.c_mktsegment, r.label, r.ri, cast(r.k as string) as g, r.ln, r.pk, r.p_name, r.p_brand, r.qty, r.price, r.disc, r.tax, r.shipped, r.flag, r.status, s.qty as sum_qty, s.price as sum_price
+from rows0 r join c on c.cust = r.cust left join sums s on s.k = r.k
+"""
+
+LEDGER_CELLS = SHEET_CELLS.replace(SHEET_ROWS, LEDGER_ROWS).replace("concat('Order ', cast(table_id as string))", "concat('Ledger of ', c_name)").replace("'Return flag '", "'Order '")
+
 #: Census of regions and nations: one document, one table.
 CENSUS_ROWS = """
 with c as (select n_nationkey, n_name, r_regionkey, r_name, count(c_custkey) as customers, coalesce(sum(cast(c_acctbal as decimal(12,2))), 0) as balance
@@ -114,6 +134,10 @@ def sheet_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run(spark, sf_dir, SHEET_CELLS)
 
 
+def ledger_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return run(spark, sf_dir, LEDGER_CELLS)
+
+
 def census_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run(spark, sf_dir, CENSUS_CELLS)
 

@@ -235,3 +235,51 @@ def test_stateful_pieces_over_batches(spark, tmp_path):
 def test_folds_follow_the_key_order(spark):
     df = spark.range(1000).select((F.col("id") * 7 % 1000).alias("doc_id"))
     assert all(r["fold"] == r["doc_id"] % 10 for r in L.assign_folds(df).collect())
+
+
+@pytest.mark.parametrize("block", [1, 3, 50])
+def test_distributed_blocks_agree(spark, block):
+    rng, k = np.random.default_rng(5), 4
+    tables = {t: rng.integers(0, 4, (n, k)) for t, n in enumerate([1, 2, 7, 31])}  # few values, so that ties occur
+    trans, start, end = rng.integers(0, 4, (k, k)), rng.integers(0, 3, k), rng.integers(0, 3, k)
+    rows = spark.createDataFrame([(t, i, x.tolist()) for t, e in tables.items() for i, x in enumerate(e)], "table_id long, row_no int, e array<bigint>").repartition(3)
+    got = {(r.table_id, r.row_no): r.assigned for r in crf.decode_blocks(rows, trans, start, end, list("wxyz"), block).collect()}
+    want = {(t, i): "wxyz"[j] for t, e in tables.items() for i, j in enumerate(crf.viterbi(e[None], trans, start, end)[0][0])}
+    assert got == want
+    assert crf.decode_blocks(rows.limit(0), trans, start, end, list("wxyz"), block).count() == 0
+
+
+def test_open_path_gives_the_batch_path():
+    from rowsense.streaming.paths import OpenPath
+
+    rng = np.random.default_rng(6)
+    for _ in range(60):
+        k, n = int(rng.integers(1, 5)), int(rng.integers(1, 30))
+        e, trans, start, end = rng.integers(0, 5, (n, k)), rng.integers(0, 5, (k, k)), rng.integers(0, 5, k), rng.integers(0, 5, k)
+        path, given = OpenPath(trans, start, end), []
+        for i, x in enumerate(e):
+            path = OpenPath(trans, start, end, path.scores.tolist(), [int(v) for b in path.back for v in b])  # as state holds it
+            path.add(x)
+            if rng.random() < 0.4:
+                given += path.settle()
+            assert given + path.tail() == crf.viterbi(e[None, : i + 1], trans, start, end)[0][0].tolist()
+
+
+def test_stream_paths_over_batches(spark, tmp_path):
+    from rowsense.streaming import paths
+    from rowsense.streaming.events import run_once
+
+    rng = np.random.default_rng(7)
+    rows = [(t, i, rng.integers(0, 9, 3).tolist()) for t in range(4) for i in range(25)] + [(None, 0, [1, 1, 1]), (0, None, [1, 1, 1]), (1, 40, None)]
+    schema = "table_id long, row_no long, e array<bigint>"
+    for b in range(5):
+        part = [r for r in rows if r[1] is None or r[1] // 5 == b]
+        spark.createDataFrame(part, schema).coalesce(1).write.parquet(str(tmp_path / f"{b}"))
+    args = paths.TURN_LABELS, paths.TURN_TRANS, paths.TURN_START, paths.TURN_END
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(str(tmp_path))
+    pieces = run_once(paths.best_paths(stream, *args)).cache()
+    assert pieces.count() > 4 and pieces.agg(F.sum("late")).first()[0] == 0
+    got = {r.table_id: r.labels for r in paths.joined_paths(pieces).collect()}
+    for t in range(4):
+        e = np.array([r[2] for r in rows if r[0] == t and r[1] is not None and r[2]])
+        assert got[t] == "".join("SUA"[j] for j in crf.viterbi(e[None], *map(np.array, args[1:]))[0][0])
