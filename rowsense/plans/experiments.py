@@ -14,43 +14,53 @@ from ..operators import labels as L
 from ..sources import html
 from ..sources import rendered as R
 
-#: The annotated sample of an experiment: every so many documents.
+#: One document in so many is annotated; methods are fitted to these and applied to every document.
 EVERY = 60
 
 
-def annotated(spark, d, every: int = EVERY) -> DataFrame:
-    """Cells of the relational tables of a sample of documents (annotation is of a sample by nature)."""
-    cells = R.sheet_cells(spark, d).where(F.col("doc_id") % every == 0)
+def in_sample(every: int = EVERY):
+    """The annotated documents: a sample by hash, so that it spreads over the folds."""
+    return F.pmod(F.xxhash64("doc_id", F.lit(42)), F.lit(every)) == 0
+
+
+def annotated(spark, d) -> DataFrame:
+    """Cells of the relational tables."""
+    cells = R.sheet_cells(spark, d)
     good = cells.groupBy("table_id").agg(F.bool_or(F.col("label") == "D").alias("d")).where("d").select("table_id")
     return materialise(cells.join(good, "table_id", "left_semi"), "annotated")
 
 
-def crf_predictions(cells: DataFrame, scheme: str, k: int = 10, max_iter: int = 15) -> DataFrame:
-    """Cross-validated labels: folds by document, all folds in each pass."""
-    counted = C.counts(C.with_masks(C.nested_rows(cells, C.length_stats(cells, None))))
-    feats = materialise(C.features(counted, scheme), "features")
-    vocab = crf.vocabulary(feats, 2)
-    seqs = materialise(crf.sequences(feats, vocab, LABELS, L.assign_folds(feats, k)), "sequences")
+def counted(cells: DataFrame, similarity: bool = True) -> DataFrame:
+    return materialise(C.counts(C.with_masks(C.nested_rows(cells, C.length_stats(cells, None))), similarity), "counted")
+
+
+def crf_predictions(rows: DataFrame, scheme: str, k: int = 10, max_iter: int = 15) -> DataFrame:
+    """Labels of every row: folds by document; a document's model has seen the annotated documents of other folds only."""
+    feats = materialise(C.features(rows, scheme), "features")
+    parts = L.assign_folds(feats, k)
+    train = feats.where(in_sample())
+    vocab = crf.vocabulary(train, 2)
     folds = list(range(k))
-    models = crf.fit(seqs, vocab, LABELS, folds=folds, max_iter=max_iter, tasks=8)
+    models = crf.fit(materialise(crf.sequences(train, vocab, LABELS, parts), "sequences"), vocab, LABELS, folds=folds, max_iter=max_iter, tasks=8)
+    seqs = crf.sequences(feats, vocab, LABELS, parts)
     both = crf.decode(seqs, dict(zip(folds, models))).select("table_id", F.posexplode("labels").alias("row_no", "assigned"))
     truth = feats.select("table_id", "row_no", F.col("label").alias("truth"))
     return both.join(truth, ["table_id", "row_no"])
 
 
-def bayes_predictions(cells: DataFrame, k: int = 10, alpha: float = 1.0) -> DataFrame:
-    """Bayes scores over log bins and the automaton; a fold's counts are all counts less its own."""
-    counted = C.counts(C.with_masks(C.nested_rows(cells, C.length_stats(cells, None))), False)
-    feats = C.features(counted, "logbin").join(small(L.assign_folds(counted, k), "fold-of"), "doc_id")
-    flat = materialise(feats.select("fold", "table_id", "row_no", "label", F.explode("feats.name").alias("feature")).withColumn("attr", F.substring_index("feature", "=", 1)), "bayes")
-    spark = cells.sparkSession
+def bayes_predictions(rows: DataFrame, k: int = 10, alpha: float = 1.0) -> DataFrame:
+    """Bayes scores over log bins and the automaton; a fold's counts are all annotated counts less its own."""
+    feats = C.features(rows, "logbin").join(small(L.assign_folds(rows, k), "fold-of"), "doc_id")
+    flat = materialise(feats.select("fold", "doc_id", "table_id", "row_no", "label", F.explode("feats.name").alias("feature")).withColumn("attr", F.substring_index("feature", "=", 1)), "bayes")
+    seen = flat.where(in_sample())
+    spark = rows.sparkSession
     base = spark.createDataFrame([(f, y) for f in range(k) for y in LABELS], "fold int, y string")
-    by = flat.groupBy("fold", "feature", "attr", F.col("label").alias("y")).agg(F.count("*").alias("n"))
+    by = seen.groupBy("fold", "feature", "attr", F.col("label").alias("y")).agg(F.count("*").alias("n"))
     alln = by.groupBy("feature", "attr", "y").agg(F.sum("n").alias("all"))
     sizes = alln.groupBy("attr").agg(F.count_distinct("feature").alias("v"))
-    rows = flat.select("fold", "table_id", "row_no", F.col("label").alias("y")).distinct().groupBy("fold", "y").agg(F.count("*").alias("r"))
-    allr = rows.groupBy("y").agg(F.sum("r").alias("all_r"))
-    lab = base.join(allr, "y", "left").join(rows, ["fold", "y"], "left").select("fold", "y", (F.coalesce("all_r", F.lit(0)) - F.coalesce("r", F.lit(0))).alias("r"))
+    held = seen.select("fold", "table_id", "row_no", F.col("label").alias("y")).distinct().groupBy("fold", "y").agg(F.count("*").alias("r"))
+    allr = held.groupBy("y").agg(F.sum("r").alias("all_r"))
+    lab = base.join(allr, "y", "left").join(held, ["fold", "y"], "left").select("fold", "y", (F.coalesce("all_r", F.lit(0)) - F.coalesce("r", F.lit(0))).alias("r"))
     names = alln.select("feature", "attr").distinct().join(sizes, "attr")
     grid = F.broadcast(lab).crossJoin(names).join(alln.drop("attr"), ["feature", "y"], "left").join(by.drop("attr"), ["fold", "feature", "y"], "left")  # folds x labels x vocabulary
     ll = grid.select("fold", "feature", "y", F.log((F.coalesce("all", F.lit(0)) - F.coalesce("n", F.lit(0)) + alpha) / (F.col("r") + alpha * F.col("v"))).alias("ll"))
@@ -66,7 +76,7 @@ def header_predictions(cells: DataFrame, k: int = 10, first: bool = False) -> Da
     rows = materialise(rows.join(small(folds, "fold-of"), "doc_id"), "header-folds")
     out = None
     for f in range(k):
-        rules = header.fit(rows.where(F.col("fold") != f), "hd" if first else "all")
+        rules = header.fit(rows.where(in_sample() & (F.col("fold") != f)), "hd" if first else "all")
         part = (header.first_row if first else header.predict)(rows.where(F.col("fold") == f), rules)
         out = part if out is None else out.unionByName(part)
     return out.select("table_id", "row_no", "assigned", "truth")
@@ -83,9 +93,10 @@ def measured(pred: DataFrame, method: str) -> DataFrame:
 def method_comparison(spark, d) -> DataFrame:
     """Row and full-table accuracy of the four methods, the first-row form and the all-data reference."""
     cells = annotated(spark, d)
+    rows = counted(cells)
     data = cells.select("table_id", "row_no", F.lit("D").alias("assigned"), F.col("label").alias("truth")).distinct()
     runs = [
-        ("CRF-LOGBIN", crf_predictions(cells, "logbin")), ("CRF-LINEAR", crf_predictions(cells, "linear")), ("BAYES-AUTO", bayes_predictions(cells)),
+        ("CRF-LOGBIN", crf_predictions(rows, "logbin")), ("CRF-LINEAR", crf_predictions(rows, "linear")), ("BAYES-AUTO", bayes_predictions(counted(cells, False))),
         ("HDR-RULES", header_predictions(cells)), ("HDR-FIRST", header_predictions(cells, first=True)), ("ALL-DATA", data),
     ]
     out = None
@@ -97,17 +108,17 @@ def method_comparison(spark, d) -> DataFrame:
 
 def encoding_ablation(spark, d) -> DataFrame:
     """The same field with each of the four encodings."""
-    cells = annotated(spark, d)
+    rows = counted(annotated(spark, d))
     out = None
     for scheme in ("logbin", "linear", "threshold", "direct"):
-        m = measured(crf_predictions(cells, scheme), scheme)
+        m = measured(crf_predictions(rows, scheme), scheme)
         out = m if out is None else out.unionByName(m)
     return out
 
 
 def transfer(spark, d) -> DataFrame:
     """Train on the sheets, apply unchanged to the census table."""
-    cells, other = annotated(spark, d), R.census_cells(spark, d)
+    cells, other = annotated(spark, d).where(in_sample()), R.census_cells(spark, d)
     stats = C.length_stats(cells, None)
     feats = [C.features(C.counts(C.with_masks(C.nested_rows(x, stats))), "logbin") for x in (cells, other)]
     vocab = crf.vocabulary(feats[0], 2)

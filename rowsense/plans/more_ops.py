@@ -122,10 +122,10 @@ def crf_turns_weights(s, d) -> DataFrame:
 
 
 def relational_filter(s, d) -> DataFrame:
-    """The relational score against truth: threshold from training tables, applied to the other documents (no oracle)."""
+    """The relational score against truth: threshold from the annotated documents, applied to all others (no oracle)."""
     from . import experiments as X
 
-    f = S.sheet_features(s, d, tables=f"doc_id % {X.EVERY // 2} = 0").withColumn("__a", F.col("doc_id") % X.EVERY == 0)
+    f = S.sheet_features(s, d).withColumn("__a", X.in_sample())
     truth = f.groupBy("table_id", "__a").agg((F.bool_or(F.col("label") == "D") & F.bool_or(F.col("label") == "H")).alias("truth"))
     train = f.where("__a").join(truth.where("truth").select("table_id"), "table_id", "left_semi")
     vocab = crf.vocabulary(train, 2)
