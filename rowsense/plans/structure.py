@@ -155,9 +155,8 @@ def predictions(seqs: DataFrame, decoded: DataFrame, labels: list[str]) -> DataF
     return both.join(truth, ["table_id", "row_no"])
 
 
-def sheet_features(spark, d, scheme="logbin", tables: str | None = None) -> DataFrame:
+def sheet_features(spark, d, scheme="logbin") -> DataFrame:
     cells = R.sheet_cells(spark, d)
-    cells = cells.where(tables) if tables else cells
     stats = C.length_stats(cells, None)
     return C.features(C.counts(C.with_masks(C.nested_rows(cells, stats))), scheme)
 
@@ -219,7 +218,7 @@ def queries() -> dict:
         "crossval_turns": crossval_turns,
         "crf_label_sheets": crf_label_sheets,
         "fold_assign": lambda s, d: L.assign_folds(R.run(s, d, "select c_custkey as doc_id from customer")),
-        "denormalised": lambda s, d: L.denormalise(cells(s, d).where("table_id % 10 = 4")).where("col_no = 1").select("table_id", "row_no", "text", "category"),
+        "denormalised": lambda s, d: L.denormalise(cells(s, d)).where("col_no = 1").select("table_id", "row_no", "text", "category"),
         "schema_columns": lambda s, d: L.build_schema(cells(s, d), C.kind(F.col("text"))).select("table_id", "col_no", "name", "type", "n_type", "n_all"),
         "schema_records": lambda s, d: cells(s, d).where("label = 'D' and col_no = 2").groupBy("table_id").agg(F.sum(F.expr("try_cast(text as bigint)")).alias("quantity")),
         "data_only": lambda s, d: cells(s, d).where("label = 'D'").groupBy("table_id").agg(F.count_distinct("row_no").alias("n_rows"), F.count("*").alias("n_cells")),
@@ -277,7 +276,7 @@ def oracle_sql() -> dict:
         "viterbi_demo": viterbi_sql(),
         "viterbi_blocks": viterbi_sql(),
         "fold_assign": "select c_custkey as doc_id, cast((row_number() over (order by c_custkey) - 1) % 10 as int) as fold from customer",
-        "denormalised": f"with d as (select * from {CELLS} where table_id % 10 = 4) select table_id, row_no, text, (select arg_max(g.text, g.row_no) from d g where g.label = 'G' and g.col_no = 0 and g.table_id = d.table_id and g.row_no < d.row_no) as category from d where label = 'D' and col_no = 1",
+        "denormalised": f"select table_id, row_no, text, category from (select *, last_value(case when label = 'G' and col_no = 0 then text end ignore nulls) over (partition by table_id order by row_no, col_no rows unbounded preceding) as category from {CELLS}) where label = 'D' and col_no = 1",
         "schema_columns": f"with {KINDED}, n as (select table_id, col_no, coalesce(nullif(string_agg(text, ' / ' order by row_no) filter (text <> ''), ''), 'col_' || cast(col_no as varchar)) as name from k where label = 'H' group by 1, 2), t as (select table_id, col_no, kind, count(*) as n from k where label = 'D' and kind <> 'empty' group by 1, 2, 3), b as (select table_id, col_no, arg_max(kind, (n, case kind when 'text' then 3 when 'number' then 2 else 1 end)) as type, max(n) as n_type, sum(n) as n_all from t group by 1, 2) select n.table_id, n.col_no, name, type, n_type, n_all from n left join b on b.table_id = n.table_id and b.col_no = n.col_no",
         "schema_records": "select l_orderkey as table_id, sum(cast(l_quantity as bigint)) as quantity from lineitem join part on p_partkey = l_partkey join orders on o_orderkey = l_orderkey join customer on c_custkey = o_custkey group by 1",
         "data_only": "select l_orderkey as table_id, count(*) as n_rows, count(*) * max(case cast(floor(l_orderkey / 10) as bigint) % 4 when 0 then 3 when 1 then 5 when 2 then 7 else 10 end) as n_cells from lineitem join part on p_partkey = l_partkey join orders on o_orderkey = l_orderkey join customer on c_custkey = o_custkey group by 1",
