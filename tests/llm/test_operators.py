@@ -304,6 +304,42 @@ def test_op3_against_plain(spark, sf):
         assert r["__pll"] == pytest.approx(want, rel=1e-5, abs=1e-3) and r["__n_tokens"] == len(ids) - 2
 
 
+def test_op3_predicts_the_word_itself(spark, sf_small, sf):
+    """Every word outside the head has a probability of its own, by counts over the whole corpus."""
+    for d in (sf_small["full"], sf):
+        docs = spark.read.parquet(f"{d}/documents.parquet")
+        vocab, table = lmscore.fit(docs)
+        logp = table.reshape(lmscore.KINDS, lmscore.KINDS, lmscore.KINDS)
+        rows = [(r[0], lmscore.words_of(r[1])) for r in docs.select("doc_id", "text").collect()]
+        num, den = collections.Counter(), collections.Counter()
+        windows = []
+        for _, ws in rows:
+            e = [0, *vocab.ids(b" ".join(ws).decode()).tolist(), 0]
+            windows.append([(e[i], w, e[i + 1], e[i + 2]) for i, w in enumerate(ws)])
+            for l, w, c, r in windows[-1]:
+                num.update([(l, w, r), (l, w, None), (None, w, r), (None, w, None)])
+                den.update([(l, c, r), (l, c, None), (None, c, r), (None, c, None)])
+        want = []
+        for (k, ws), wins in zip(rows, windows):
+            s = 0.0
+            for l, w, c, r in wins:
+                s += float(logp[l, r, c])
+                s += math.log(sum(m * num[a, w, b] / den[a, c, b] for m, (a, b) in zip(lmscore.MIX, ((l, r), (l, None), (None, r), (None, None)))))
+            want.append((str(k), len(ws), round(s, 2)))
+        got = [(str(r["doc_id"]), r["n_tokens"], r["pll"]) for r in lmscore.op3_masked_pll(spark, d).collect()]
+        assert len(got) == len(want)
+        for g, w in zip(sorted(got), sorted(want)):
+            assert g[:2] == w[:2] and g[2] == pytest.approx(w[2], rel=1e-5, abs=0.02)
+
+
+def test_op3_buckets(spark, sf, monkeypatch):
+    """The number of buckets and the tokens passed at once change no score."""
+    one = sorted(map(tuple, lmscore.op3_masked_pll(spark, sf).collect()))
+    monkeypatch.setattr(lmscore, "BUCKET", 5000)
+    many = sorted(map(tuple, lmscore.op3_masked_pll(spark, sf).collect()))
+    assert [(a[:2], pytest.approx(a[2], abs=1e-3)) for a in one] == [(b[:2], b[2]) for b in many]
+
+
 def test_op3_prefers_order():
     """Windows the corpus has score above the same words at random."""
     rng = np.random.default_rng(0)
