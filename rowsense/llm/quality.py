@@ -145,6 +145,10 @@ def op1_quality_classifier(spark, sf_dir: str) -> DataFrame:
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: documents that score below the cut go."""
-    model = fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    """Pipeline stage: documents that score below the cut go.
+
+    The model is fitted to the labelled documents as they were before any stage; what the stages
+    before this one rejected holds most of the bad ones.
+    """
+    model = fit(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return score(docs, model).where(F.col("__score") >= CUT).select(*docs.columns)

@@ -351,6 +351,17 @@ def test_op3_prefers_order():
     assert logp.reshape(6, 6, 6)[1, 3, 2] > np.log(1 / 6) + 1
 
 
+def test_pipeline_classifier_is_trained(spark, monkeypatch):
+    """Also after a stage that rejects every labelled bad document the classifier knows bad text."""
+    d, models, fit = "/root/testdata/sf0.01", [], quality.fit
+    monkeypatch.setattr(quality, "fit", lambda *a, **k: models.append(fit(*a, **k)) or models[-1])
+    bad = spark.read.parquet(f"{d}/labels.parquet").where("quality = 0").select("doc_id")
+    left = spark.read.parquet(f"{d}/documents.parquet").join(bad, "doc_id", "left_anti")
+    out = quality.stage(spark, left, d)
+    assert out.columns == left.columns and models[0].trained
+    assert len({r[0] for r in quality.score(left, models[0]).select("__score").collect()}) > 100
+
+
 def test_pipeline_stages(spark, sf):
     import corpus_pipeline as P
 
