@@ -293,43 +293,60 @@ def test_op2_shows_all_within_quota(spark, sf):
     assert len(out) == len({tuple(r) for r in out})
 
 
-def test_op3_against_plain(spark, sf):
-    docs = spark.read.parquet(f"{sf}/documents.parquet").limit(40)
-    vocab, table = lmscore.fit(docs)
-    logp = table.reshape(lmscore.KINDS, lmscore.KINDS, lmscore.KINDS)
-    assert np.allclose(np.exp(logp).sum(2), 1, atol=1e-4)
-    for r in lmscore.score(docs.select("doc_id", "text"), vocab, table).collect():
-        ids = [0, *vocab.ids(r["text"]).tolist(), 0]
-        want = sum(float(logp[ids[i - 1], ids[i + 1], ids[i]]) for i in range(1, len(ids) - 1))
-        assert r["__pll"] == pytest.approx(want, rel=1e-5, abs=1e-3) and r["__n_tokens"] == len(ids) - 2
-
-
-def test_op3_predicts_the_word_itself(spark, sf_small, sf):
-    """Every word outside the head has a probability of its own, by counts over the whole corpus."""
+def plain_network(net, vocab, ids):
+    """Log-probability of each token by the network, one token at a time."""
+    e, s, b, cw, cb, ww, wb = (p.astype(float) for p in net.par)
+    out = []
+    for i, y in enumerate(ids):
+        near = [ids[j] if 0 <= j < len(ids) else 0 for j in (i - 3, i - 2, i - 1, i + 1, i + 2, i + 3)]
+        h = np.tanh(b + sum(e[x] * s[p] for p, x in enumerate(near)))
+        z = h @ cw + cb
+        k = int(vocab.kind[y])
+        got = z[k] - np.log(np.exp(z).sum())
+        same = np.flatnonzero(vocab.kind == k)
+        if len(same) > 1:
+            w = ww[same] @ h + wb[same]
+            got += w[list(same).index(y)] - np.log(np.exp(w).sum())
+        out.append(got)
+    return out
+
+
+def plain_scores(docs, vocab, counts, net):
+    """(id, tokens, score) of every row: words outside the head by counts of the other texts."""
+    rows = [(r["doc_id"], r["text"], lmscore.words_of(r["text"])) for r in docs.collect()]
+    num, own, den, windows = collections.Counter(), collections.Counter(), collections.Counter(), []
+    for k, t, ws in rows:
+        e = [0, *vocab.kind[vocab.of(ws)].tolist(), 0]
+        windows.append([(e[i], w, e[i + 1], e[i + 2]) for i, w in enumerate(ws)])
+        for l, w, c, r in windows[-1]:
+            for a, b in ((l, r), (l, None), (None, r), (None, None)):
+                num[a, w, b] += 1
+                own[k, t, a, w, b] += 1
+                den[a, c, b] += 1
+    assert {(l, r, c): n for (l, c, r), n in den.items() if l is not None and r is not None} == {(int(l), int(r), int(c)): int(counts[l, r, c]) for l, r, c in zip(*np.nonzero(counts))}
+    out = []
+    for (k, t, ws), wins in zip(rows, windows):
+        ids = vocab.of(ws).tolist()
+        s = sum(plain_network(net, vocab, ids))
+        for i, (l, w, c, r) in zip(ids, wins):
+            if i <= lmscore.TAIL:
+                share = [(num[a, w, b] - own[k, t, a, w, b]) / den[a, c, b] for a, b in ((l, r), (l, None), (None, r), (None, None))]
+                s += math.log(sum(m * x for m, x in zip(lmscore.MIX, [*share, 1 / (den[None, c, None] + 1)])))
+        out.append((str(k), len(ws), s))
+    return sorted(out)
+
+
+def test_op3_against_plain(spark, sf_small, sf, monkeypatch):
+    """Counts, the network's part and the words' part of every row, by plain loops over the corpus."""
+    found, learn = [], lmscore.learn
+    monkeypatch.setattr(lmscore, "learn", lambda d, **k: found.append(learn(d, **k)) or found[-1])
+    monkeypatch.setattr(lmscore, "HEAD", 300)
     for d in (sf_small["full"], sf):
-        docs = spark.read.parquet(f"{d}/documents.parquet")
-        vocab, table = lmscore.fit(docs)
-        logp = table.reshape(lmscore.KINDS, lmscore.KINDS, lmscore.KINDS)
-        rows = [(r[0], lmscore.words_of(r[1])) for r in docs.select("doc_id", "text").collect()]
-        num, den = collections.Counter(), collections.Counter()
-        windows = []
-        for _, ws in rows:
-            e = [0, *vocab.ids(b" ".join(ws).decode()).tolist(), 0]
-            windows.append([(e[i], w, e[i + 1], e[i + 2]) for i, w in enumerate(ws)])
-            for l, w, c, r in windows[-1]:
-                num.update([(l, w, r), (l, w, None), (None, w, r), (None, w, None)])
-                den.update([(l, c, r), (l, c, None), (None, c, r), (None, c, None)])
-        want = []
-        for (k, ws), wins in zip(rows, windows):
-            s = 0.0
-            for l, w, c, r in wins:
-                s += float(logp[l, r, c])
-                s += math.log(sum(m * num[a, w, b] / den[a, c, b] for m, (a, b) in zip(lmscore.MIX, ((l, r), (l, None), (None, r), (None, None)))))
-            want.append((str(k), len(ws), round(s, 2)))
-        got = [(str(r["doc_id"]), r["n_tokens"], r["pll"]) for r in lmscore.op3_masked_pll(spark, d).collect()]
+        got = sorted((str(r["doc_id"]), r["n_tokens"], r["pll"]) for r in lmscore.op3_masked_pll(spark, d).collect())
+        want = plain_scores(spark.read.parquet(f"{d}/documents.parquet"), *found[-1])
         assert len(got) == len(want)
-        for g, w in zip(sorted(got), sorted(want)):
-            assert g[:2] == w[:2] and g[2] == pytest.approx(w[2], rel=1e-5, abs=0.02)
+        for g, w in zip(got, want):
+            assert g[:2] == w[:2] and g[2] == pytest.approx(w[2], rel=1e-4, abs=0.02)
 
 
 def test_op3_buckets(spark, sf, monkeypatch):
@@ -340,15 +357,41 @@ def test_op3_buckets(spark, sf, monkeypatch):
     assert [(a[:2], pytest.approx(a[2], abs=1e-3)) for a in one] == [(b[:2], b[2]) for b in many]
 
 
-def test_op3_prefers_order():
-    """Windows the corpus has score above the same words at random."""
-    rng = np.random.default_rng(0)
-    c = np.zeros((6, 6, 6), np.int64)
-    for i in range(300):
-        k = i % 5
-        c[k, (k + 2) % 6, k + 1] += 1
-    logp = lmscore.train(c, epochs=120, width=8)
-    assert logp.reshape(6, 6, 6)[1, 3, 2] > np.log(1 / 6) + 1
+def test_op3_gradient():
+    """Gradients against differences of the loss."""
+    rng = np.random.default_rng(1)
+    vocab = lmscore.Vocabulary([(b"w%d" % i, 50 - i) for i in range(40)])
+    net = lmscore.Network.fresh(vocab, np.ones(lmscore.KINDS), width=4)
+    net.par = [p.astype(float) + rng.normal(0, 0.2, p.shape) for p in net.par]
+    ids = rng.integers(1, len(vocab.kind), 60)
+    ctx, ids, _ = lmscore.windows([ids[:25], ids[25:]])
+    _, grads = net.gradients(ctx, ids)
+    loss = lambda: -net.logp(ctx, ids).mean()
+    for p, (rows, g) in zip(net.par, grads):
+        full = np.zeros_like(p)
+        full[rows] += g
+        for _ in range(6):
+            at = tuple(rng.integers(0, n) for n in p.shape)
+            old, eps = p[at], 1e-5
+            p[at] = old + eps
+            up = loss()
+            p[at] = old - eps
+            down = loss()
+            p[at] = old
+            assert (up - down) / (2 * eps) == pytest.approx(full[at], abs=1e-6)
+
+
+def test_op3_learns_and_tells_repeats(spark):
+    """Training on texts lowers the loss on others; a text that a second document repeats scores above itself alone."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    train, rest = docs.where("doc_id % 5 <> 0"), docs.where("doc_id % 5 = 0")
+    sums = []
+    for rounds in (0, 2):
+        vocab, _, net = lmscore.learn(train, rounds=rounds)
+        r = lmscore.score(rest, vocab, net).agg(F.sum("__pll"), F.sum("__n_tokens")).first()
+        sums.append(r[0] / r[1])
+    assert sums[1] > sums[0] + 0.3
+    assert lmscore.within_class(np.array([5, 5], np.uint64), np.array([1, 1]), np.array([1, 2]), np.ones((lmscore.KINDS,) * 3)).min() > lmscore.within_class(np.array([5, 5], np.uint64), np.array([1, 1]), np.array([1, 1]), np.ones((lmscore.KINDS,) * 3)).max()
 
 
 def test_pipeline_classifier_is_trained(spark, monkeypatch):
