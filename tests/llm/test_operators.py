@@ -343,7 +343,7 @@ def test_op3_against_plain(spark, sf_small, sf, monkeypatch):
     monkeypatch.setattr(lmscore, "HEAD", 300)
     for d in (sf_small["full"], sf):
         got = sorted((str(r["doc_id"]), r["n_tokens"], r["pll"]) for r in lmscore.op3_masked_pll(spark, d).collect())
-        want = plain_scores(spark.read.parquet(f"{d}/documents.parquet"), *found[-1])
+        want = plain_scores(spark.read.parquet(f"{d}/documents.parquet"), *found[-1][:3])
         assert len(got) == len(want)
         for g, w in zip(got, want):
             assert g[:2] == w[:2] and g[2] == pytest.approx(w[2], rel=1e-4, abs=0.02)
@@ -387,8 +387,8 @@ def test_op3_learns_and_tells_repeats(spark):
     train, rest = docs.where("doc_id % 5 <> 0"), docs.where("doc_id % 5 = 0")
     sums = []
     for rounds in (0, 2):
-        vocab, _, net = lmscore.learn(train, rounds=rounds)
-        r = lmscore.score(rest, vocab, net).agg(F.sum("__pll"), F.sum("__n_tokens")).first()
+        vocab, _, net, _ = lmscore.learn(train, rounds=rounds)
+        r = lmscore.score(lmscore.tokens(rest, vocab), net).agg(F.sum("__pll"), F.sum("__n_tokens")).first()
         sums.append(r[0] / r[1])
     assert sums[1] > sums[0] + 0.3
     assert lmscore.within_class(np.array([5, 5], np.uint64), np.array([1, 1]), np.array([1, 2]), np.ones((lmscore.KINDS,) * 3)).min() > lmscore.within_class(np.array([5, 5], np.uint64), np.array([1, 1]), np.array([1, 1]), np.ones((lmscore.KINDS,) * 3)).max()
