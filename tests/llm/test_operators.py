@@ -364,7 +364,8 @@ def test_op3_gradient():
     net = lmscore.Network.fresh(vocab, np.ones(lmscore.KINDS), width=4)
     net.par = [p.astype(float) + rng.normal(0, 0.2, p.shape) for p in net.par]
     ids = rng.integers(1, len(vocab.kind), 60)
-    ctx, ids, _ = lmscore.windows([ids[:25], ids[25:]])
+    flat, at, _ = lmscore.laid_out([ids[:25], ids[25:]])
+    ctx, ids = lmscore.context(flat, at), flat[at]
     _, grads = net.gradients(ctx, ids)
     loss = lambda: -net.logp(ctx, ids).mean()
     for p, (rows, g) in zip(net.par, grads):
