@@ -37,6 +37,14 @@ def append_columns(df: DataFrame, inputs: list[str], make: Callable[[], Callable
     return df.mapInArrow(run, schema)
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, made longer until no column of df has it (columns compare without case)."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def held_out(doc_id) -> object:
     """Rows that no labelled sample may use: crc32 of the id as text, modulo 5, is 0 (null ids: not held out)."""
     from pyspark.sql import functions as F

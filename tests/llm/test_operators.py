@@ -97,6 +97,22 @@ def brute_fingerprint(text):
     return sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hs) > len(hs))
 
 
+class Forest:
+    """Union-find."""
+
+    def __init__(self, n):
+        self.up = list(range(n))
+
+    def find(self, i):
+        while self.up[i] != i:
+            i = self.up[i]
+        return i
+
+    def join(self, i, j):
+        i, j = self.find(i), self.find(j)
+        self.up[max(i, j)] = min(i, j)
+
+
 def test_op5(spark, sf_small, sf):
     for d in (sf_small["full"], sf):
         out = simhash.op5_simhash_near_dedup(spark, d).collect()
@@ -105,7 +121,7 @@ def test_op5(spark, sf_small, sf):
             texts[r[0]].append(brute_fingerprint(r[1]))
         ids = [(r["doc_id"], int(r["fingerprint"], 16)) for r in out]
         assert sorted((str(a), b) for a, b in ids) == sorted((str(k), f) for k, fs in texts.items() for f in fs)
-        forest = simhash.Forest(len(ids))
+        forest = Forest(len(ids))
         for i in range(len(ids)):
             for j in range(i):
                 if (ids[i][1] ^ ids[j][1]).bit_count() <= 4:
@@ -122,22 +138,89 @@ def test_op5_chunks_and_schemes(spark):
     rng = np.random.default_rng(3)
     base = rng.integers(0, 2**63, 40)
     fps = np.unique([int(b) ^ sum(1 << int(k) for k in rng.choice(64, rng.integers(0, 4), replace=False)) for b in base for _ in range(15)]).astype(np.uint64).view(np.int64)
-    nodes = spark.createDataFrame([(int(x),) for x in fps], "__fp long")
+    nodes = spark.createDataFrame([(int(x), int(x)) for x in fps], "__id long, __f0 long")
     from rowsense.llm.components import components
 
-    want = simhash.Forest(len(fps))
+    want = Forest(len(fps))
     for i, j in simhash.bucket_links(fps):
         want.join(i, j)
     count = len({want.find(i) for i in range(len(fps)) if sum(want.find(j) == want.find(i) for j in range(len(fps))) > 1})
     old = simhash.CHUNK
     for chunk, n in ((old, 10), (3, 10), (4, 10**6)):
         simhash.CHUNK = chunk
-        found = components(simhash.near_links(nodes, n)).select("root").distinct().count()
+        found = components(simhash.near_links(nodes, [(m,) for m in simhash.scheme(n)], simhash.DISTANCE)).select("root").distinct().count()
         assert found == count
     simhash.CHUNK = old
     assert len(simhash.scheme(100)) == 5 and len(simhash.scheme(10**6)) > 15
 
 
+def shingle_set(text, words=5):
+    ws = WORD.findall(re.sub("[A-Z]", lambda m: m[0].lower(), text or ""))
+    return {" ".join(ws[i : i + words]) for i in range(max(1, len(ws) - words + 1))} if ws else set()
+
+
+def near_classes(texts, least=0.8):
+    """Class number of each text by all pairs of sets of shingles."""
+    sets, forest = [shingle_set(t) for t in texts], Forest(len(texts))
+    for i, a in enumerate(sets):
+        for j in range(i):
+            b = sets[j]
+            if len(a & b) >= least * len(a | b):
+                forest.join(i, j)
+    return [forest.find(i) for i in range(len(texts))]
+
+
+@pytest.mark.parametrize("chunk", [2048, 40])
+def test_near_duplicates_against_all_pairs(spark, chunk, monkeypatch):
+    """Classes of planted near copies and of edge cases; a crowd of copies in one bucket, also cut into chunks."""
+    rng = np.random.default_rng(11)
+    base = [r[0] for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("length(text) > 600").orderBy("doc_id").limit(130).select("text").collect()]
+    texts = list(TEXTS) + base
+    for i, t in enumerate(base[:60]):
+        ws = t.split()
+        for k in range(40 if i == 0 else 2):  # one text with many near copies
+            out = list(ws)
+            for at in rng.choice(len(ws), max(1, int(len(ws) * rng.choice([0.002, 0.008, 0.015, 0.03]))), replace=False):
+                out[at] = f"edit{i}x{k}x{at}"
+            texts.append(" ".join(out))
+    monkeypatch.setattr(simhash, "CHUNK", chunk)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(5)
+    got = {r["doc_id"]: r["__root"] for r in simhash.near_duplicates(docs).collect()}
+    want = near_classes(texts)
+    links = [(i, j) for i in range(len(texts)) for j in [want[i]] if i != j]
+    assert sum(got[i] == got[j] for i, j in links) >= 0.97 * len(links) > 60
+    assert len({(got[i], want[i]) for i in got}) == len(set(got.values()))  # never joins what is not similar
+
+
+def test_near_duplicate_stage(spark, docs):
+    """One row of each class, that with the smallest id; null ids, repeated rows and extra columns with clashing names."""
+    clash = docs.withColumn("__row", F.lit(1)).withColumn("__id", F.lit("x")).withColumn("__ROOT", F.lit(2.0))
+    out = simhash.stage(spark, clash, "")
+    assert out.columns == clash.columns
+    rows, kept = [tuple(r[:2]) for r in docs.collect()], [tuple(r[:2]) for r in out.collect()]
+    cls, best = near_classes([t for _, t in rows]), {}
+    for (k, t), c in zip(rows, cls):
+        best[c] = min(best.get(c, (True, 0)), (k is None, k or 0))
+    assert sorted((k is None, k or 0) for k, _ in kept) == sorted(best.values())
+
+
+def test_wide_scheme_recall():
+    """Pairs at the least similarity meet in a key as often as promised."""
+    rng = np.random.default_rng(4)
+    keys = simhash.wide_scheme(200_000, 0.8)
+    met = []
+    for i in range(150):
+        ws = [f"w{x}" for x in rng.integers(0, 10**9, 400)]
+        out = list(ws)
+        for at in rng.choice(380, 9, replace=False):
+            out[at] = f"e{at}x{i}"
+        a, b = (shingle_set(" ".join(x)) for x in (ws, out))
+        if len(a & b) >= 0.8 * len(a | b):
+            x, y = (np.array(simhash.sketch(" ".join(t))[1:]).view(np.uint64) for t in (ws, out))
+            met.append(any(all((int(p) ^ int(q)) & m == 0 for p, q, m in zip(x, y, k)) for k in keys))
+    assert len(met) > 40 and np.mean(met) >= 0.9
+
+
 def test_op7(spark, sf, sf_small):
     from tokenizers import Tokenizer
 
@@ -414,6 +497,9 @@ def test_pipeline_stages(spark, sf):
         out = stage(spark, docs, sf)
         assert out.columns == docs.columns
         docs = out
-    comp = {r["doc_id"]: r["component_id"] for r in simhash.op5_simhash_near_dedup(spark, sf).collect()}
+    rows = spark.read.parquet(f"{sf}/documents.parquet").orderBy("doc_id").select("doc_id", "text").collect()
+    best = {}
+    for (k, _), c in zip(rows, near_classes([t for _, t in rows])):
+        best[c] = min(best.get(c, k), k)
     kept = [r[0] for r in simhash.stage(spark, spark.read.parquet(f"{sf}/documents.parquet"), sf).select("doc_id").collect()]
-    assert sorted(kept) == sorted(set(comp.values()))
+    assert sorted(kept) == sorted(best.values())
