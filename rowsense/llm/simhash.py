@@ -12,7 +12,9 @@
    links that join two parts not yet joined, nearest first, leave the task. Then, in buckets of several
    chunks, what the components of these links have not joined is compared: nodes outside the
    bucket's largest component with all others. So copies in one crowd cost rows in proportion to it.
-5. Where similarity of the texts decides, each link is checked with the sets of shingles.
+5. Where similarity of the texts decides, nodes are left out of the search whose least shingles, in
+   ``PLANES`` orders, no other node has as its own: a pair at the bound has one in common but for a
+   chance of 0.2 to that power. Each link is checked with the sets of shingles.
 6. Connected components of the links; a document takes its node's component.
 
 Defined results: null and empty texts have no shingle, fingerprint zero, and link like any other;
@@ -119,10 +121,10 @@ def wide_scheme(nodes: int, similarity: float, planes: int = PLANES, recall: flo
 
 
 def sketch(text: str | None, words: int = NEAR_WORDS, planes: int = PLANES) -> tuple[int, ...]:
-    """A number that equal sets of shingles share, and the fingerprints of the set, all as signed 64-bit numbers."""
+    """A number that equal sets of shingles share, the fingerprints of the set and its least hash in each plane, all as signed 64-bit numbers."""
     h = np.unique(shingle_hashes(text, words))
     if not len(h):
-        return (0,) * (1 + planes)
+        return (0,) * (1 + 2 * planes)
     with np.errstate(over="ignore"):
         x = h[:, None] + np.arange(1, planes + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
         x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
@@ -130,7 +132,7 @@ def sketch(text: str | None, words: int = NEAR_WORDS, planes: int = PLANES) -> t
         x ^= x >> np.uint64(31)
     votes = np.unpackbits(x.view(np.uint8), axis=1, bitorder="little").sum(0, dtype=np.int64)
     fps = np.packbits(2 * votes > len(h), bitorder="little").view(np.int64)
-    return (int(np.int64(np.uint64(xxhash.xxh3_64_intdigest(h.tobytes())).view(np.int64))), *fps.tolist())
+    return (int(np.int64(np.uint64(xxhash.xxh3_64_intdigest(h.tobytes())).view(np.int64))), *fps.tolist(), *x.min(0).view(np.int64).tolist())
 
 
 def bucket_links(fps: np.ndarray, distance: int = DISTANCE) -> list[tuple[int, int]]:
@@ -265,12 +267,16 @@ def near_duplicates(docs: DataFrame, *, words: int = NEAR_WORDS, similarity: flo
     Two texts are linked if their sets of shingles are so similar; ``__row`` is a hash of id and text,
     ``__id`` one of the set of shingles.
     """
-    names = [f"__f{p}" for p in range(planes)]
-    added = T.StructType([T.StructField(n, T.LongType()) for n in ["__id", *names]])
+    names, least = [f"__f{p}" for p in range(planes)], [f"__m{p}" for p in range(planes)]
+    added = T.StructType([T.StructField(n, T.LongType()) for n in ["__id", *names, *least]])
     rows = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("__row"), F.xxhash64("text").alias("__text"))
     made = append_columns(rows, ["text"], lambda: lambda texts: [list(c) for c in zip(*(sketch(t, words, planes) for t in texts))] or [[] for _ in added], added)
     fps = materialise(made.drop("text"), "simhash-sketches")
-    nodes = materialise(fps.groupBy("__id", *names).agg(F.min("__text").alias("__text")), "simhash-nodes")
+    nodes = materialise(fps.groupBy("__id", *names).agg(*[F.min(n).alias(n) for n in ["__text", *least]]), "simhash-nodes")
+    # the least shingle of a plane is common with a chance as great as the similarity: nodes that share none have no near text
+    own = nodes.select("__id", F.explode(F.array(*[F.struct(F.lit(p).alias("p"), F.col(n).alias("v")) for p, n in enumerate(least)])).alias("e")).select("__id", "e.*")
+    shared = own.groupBy("p", "v").agg(F.count("*").alias("n")).where("n > 1").select("p", "v")
+    near = materialise(nodes.join(own.join(shared, ["p", "v"]).select("__id").distinct(), "__id").select("__id", *names), "simhash-near")
 
     def check(links: DataFrame) -> DataFrame:
         links = materialise(links, "simhash-found")
@@ -279,7 +285,7 @@ def near_duplicates(docs: DataFrame, *, words: int = NEAR_WORDS, similarity: flo
         texts = rows.select("text", "__text").join(wanted, "__text").groupBy("__id").agg(F.min("text").alias("text"))
         return similar_links(links, materialise(texts, "simhash-texts"), words, similarity)
 
-    links = near_links(nodes.select("__id", *names), wide_scheme(nodes.count(), similarity, planes), wide_distance(similarity, planes), check)
+    links = near_links(near, wide_scheme(near.count(), similarity, planes), wide_distance(similarity, planes), check)
     rooted = materialise(labelled(nodes.select("__id"), links), "simhash-rooted")
     return fps.join(rooted, "__id").select("doc_id", "__row", "__id", "__root")
 

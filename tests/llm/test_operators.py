@@ -216,7 +216,7 @@ def test_wide_scheme_recall():
             out[at] = f"e{at}x{i}"
         a, b = (shingle_set(" ".join(x)) for x in (ws, out))
         if len(a & b) >= 0.8 * len(a | b):
-            x, y = (np.array(simhash.sketch(" ".join(t))[1:]).view(np.uint64) for t in (ws, out))
+            x, y = (np.array(simhash.sketch(" ".join(t))[1 : 1 + simhash.PLANES]).view(np.uint64) for t in (ws, out))
             met.append(any(all((int(p) ^ int(q)) & m == 0 for p, q, m in zip(x, y, k)) for k in keys))
     assert len(met) > 40 and np.mean(met) >= 0.9
 
