@@ -45,6 +45,15 @@ def free_name(df: DataFrame, name: str) -> str:
     return name
 
 
+def set_apart(docs: DataFrame, inputs: list[str]) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
+    """docs with all columns but ``inputs`` under names that clash with none an operator adds, and the way back to docs' columns."""
+    from pyspark.sql import functions as F
+
+    names = {c: c if c in inputs else f"_own{i}_" for i, c in enumerate(docs.columns)}
+    plain = docs.select(*[F.col(f"`{c}`").alias(n) for c, n in names.items()])
+    return plain, lambda df: df.select(*[F.col(n).alias(c) for c, n in names.items()])
+
+
 def held_out(doc_id) -> object:
     """Rows that no labelled sample may use: crc32 of the id as text, modulo 5, is 0 (null ids: not held out)."""
     from pyspark.sql import functions as F

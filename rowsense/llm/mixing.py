@@ -14,8 +14,9 @@ takes documents until the quota's last token; so a source that holds most rows i
 small windows, and only block totals are summed across.
 
 Defined results: a null source is a source of its own; null and empty texts weigh one token, so
-that every document has a place; rows with equal ids are told apart by source and text; an empty
-table gives an empty result.
+that every document has a place; rows with equal ids are told apart by source and text; input columns
+that share a name with an added one are replaced in ``mix``, kept in ``stage``; an empty table
+gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..common import materialise
+from .arrowio import set_apart
 
 BLOCK = 512
 REPEAT_LIMIT = 2.0
@@ -90,6 +92,7 @@ def mix(docs: DataFrame, *, alpha: float | None = None, min_entropy: float | Non
     """docs, a row for each time a document is shown, with ``__epoch``, ``__block`` and ``__place`` (its rank in the block)."""
     if min_entropy is not None or alpha is not None:
         max_repeats = None
+    docs = docs.drop(*PLACES, "__uid")
     src = F.when(F.col("source").isNull(), "n").otherwise(F.concat(F.lit("s"), F.col("source").cast("string")))
     uid = F.xxhash64("doc_id", "source", F.coalesce("text", F.lit("")))
     keyed = docs.withColumn("__uid", uid)
@@ -118,7 +121,7 @@ def mix(docs: DataFrame, *, alpha: float | None = None, min_entropy: float | Non
     reach = F.col("__epoch") * total + F.col("__before") + F.col("__cum") - F.col("__tok")
     shown = placed.join(before, key).where(reach < quota - 0.5).select("__uid", *PLACES)
     # shown grows with the corpus: never broadcast it, however small it may look
-    return keyed.join(shown.hint("merge"), "__uid").select(*docs.columns, *PLACES)
+    return keyed.join(shown.hint("merge"), "__uid").select(*[F.col(f"`{c}`") for c in docs.columns], *PLACES)
 
 
 def op2_temperature_mixing(spark, sf_dir: str) -> DataFrame:
@@ -129,4 +132,5 @@ def op2_temperature_mixing(spark, sf_dir: str) -> DataFrame:
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: every document once, those of smaller sources up to REPEAT_LIMIT times."""
-    return mix(docs).select(*docs.columns)
+    plain, back = set_apart(docs, ["doc_id", "source", "text"])
+    return back(mix(plain))

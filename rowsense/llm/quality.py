@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .arrowio import append_columns, held_out, labelled_ids
+from .arrowio import append_columns, held_out, labelled_ids, set_apart
 
 PER_CLASS = 3000
 TEXT_BYTES = 32_000
@@ -151,4 +151,5 @@ def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     before this one rejected holds most of the bad ones.
     """
     model = fit(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return score(docs, model).where(F.col("__score") >= CUT).select(*docs.columns)
+    plain, back = set_apart(docs, ["text"])
+    return back(score(plain, model).where(F.col("__score") >= CUT))

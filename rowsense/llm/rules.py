@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..operators.rule_learner import RuleList, learn
-from .arrowio import append_columns, labelled_ids
+from .arrowio import append_columns, labelled_ids, set_apart
 
 #: Labelled rows of each class that the learner may use at most.
 SAMPLE = 8000
@@ -128,4 +128,5 @@ def op4_quality_rules(spark, sf_dir: str) -> DataFrame:
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents that the base rules or the learned list reject go."""
     rules = fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return judge(docs, rules).where("__kept").select(*docs.columns)
+    plain, back = set_apart(docs, ["text"])
+    return back(judge(plain, rules).where("__kept"))

@@ -193,7 +193,10 @@ def _link_tasks(planes: int, distance: int):
 
 
 def near_links(nodes: DataFrame, masks: list[tuple[int, ...]], distance: int, check=None) -> DataFrame:
-    """(a, b): links between nodes (``__id``, ``__f0`` ..) that join all that should be joined; ``check`` may take links away."""
+    """(a, b): links between nodes (``__id``, ``__f0`` ..) that join all that should be joined; ``check`` may take links away.
+
+    Both sides of the joins grow with the corpus, so none is broadcast, however small it may look.
+    """
     spark, planes = nodes.sparkSession, len(masks[0])
     names = [f"__f{p}" for p in range(planes)]
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
@@ -204,12 +207,12 @@ def near_links(nodes: DataFrame, masks: list[tuple[int, ...]], distance: int, ch
 
     def searched(rows: DataFrame) -> DataFrame:
         """Links of tasks (``__k``, ``__c``, ``__id``), each once."""
-        dealt = rows.join(nodes, "__id").select("__k", "__c", "__id", *names).repartition(parts, "__k", "__c").sortWithinPartitions("__k", "__c", "__id")
+        dealt = rows.join(nodes.hint("merge"), "__id").select("__k", "__c", "__id", *names).repartition(parts, "__k", "__c").sortWithinPartitions("__k", "__c", "__id")
         found = dealt.mapInArrow(_link_tasks(planes, distance), "a long, b long").distinct()
         return materialise(check(found) if check else found, "simhash-links")
 
     chunk = F.pmod(F.xxhash64("__id", "__k"), F.ceil(F.col("__n") / CHUNK)).cast("int")
-    links = searched(keyed.join(crowds, "__k").select("__k", chunk.alias("__c"), "__id"))
+    links = searched(keyed.join(crowds.hint("merge"), "__k").select("__k", chunk.alias("__c"), "__id"))
     big = crowds.where(F.col("__n") > CHUNK)
     if not big.limit(1).count():
         return links
@@ -258,7 +261,7 @@ def similar_links(links: DataFrame, texts: DataFrame, words: int, similarity: fl
             yield pa.RecordBatch.from_arrays([t.column(0), t.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     side = lambda name: texts.select(F.col("__id").alias(name), F.col("text").alias(f"__{name}"))
-    return links.join(side("a"), "a").join(side("b"), "b").select("a", "b", "__a", "__b").mapInArrow(run, "a long, b long")
+    return links.join(side("a").hint("merge"), "a").join(side("b").hint("merge"), "b").select("a", "b", "__a", "__b").mapInArrow(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, *, words: int = NEAR_WORDS, similarity: float = SIMILAR, planes: int = PLANES) -> DataFrame:
@@ -276,18 +279,18 @@ def near_duplicates(docs: DataFrame, *, words: int = NEAR_WORDS, similarity: flo
     # the least shingle of a plane is common with a chance as great as the similarity: nodes that share none have no near text
     own = nodes.select("__id", F.explode(F.array(*[F.struct(F.lit(p).alias("p"), F.col(n).alias("v")) for p, n in enumerate(least)])).alias("e")).select("__id", "e.*")
     shared = own.groupBy("p", "v").agg(F.count("*").alias("n")).where("n > 1").select("p", "v")
-    near = materialise(nodes.join(own.join(shared, ["p", "v"]).select("__id").distinct(), "__id").select("__id", *names), "simhash-near")
+    near = materialise(nodes.join(own.join(shared.hint("merge"), ["p", "v"]).select("__id").distinct().hint("merge"), "__id").select("__id", *names), "simhash-near")
 
     def check(links: DataFrame) -> DataFrame:
         links = materialise(links, "simhash-found")
         linked = links.select(F.explode(F.array("a", "b")).alias("__id")).distinct()
-        wanted = small(nodes.join(linked, "__id").select("__id", "__text"), "simhash-linked")
+        wanted = small(nodes.join(linked.hint("merge"), "__id").select("__id", "__text"), "simhash-linked")
         texts = rows.select("text", "__text").join(wanted, "__text").groupBy("__id").agg(F.min("text").alias("text"))
         return similar_links(links, materialise(texts, "simhash-texts"), words, similarity)
 
     links = near_links(near, wide_scheme(near.count(), similarity, planes), wide_distance(similarity, planes), check)
     rooted = materialise(labelled(nodes.select("__id"), links), "simhash-rooted")
-    return fps.join(rooted, "__id").select("doc_id", "__row", "__id", "__root")
+    return fps.join(rooted.hint("merge"), "__id").select("doc_id", "__row", "__id", "__root")
 
 
 def op5_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
@@ -308,4 +311,4 @@ def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     row = free_name(docs, "__row")
     kept = docs.withColumn(row, F.xxhash64("doc_id", "text")).join(chosen.select(F.col("__row").alias(row)), row, "left_semi")
     repeated = found.join(chosen.where("__n > 1"), "__row").groupBy("__row").count().where("count > 1").limit(1).count()
-    return (kept.dropDuplicates([row]) if repeated else kept).select(*docs.columns)
+    return (kept.dropDuplicates([row]) if repeated else kept).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -1,14 +1,20 @@
 """URL filter: a rule list first, gradient-boosted trees on lexical features for the rest.
 
-Labelled URLs train the trees; here those are the URLs that a rule decides, or any frame with
-``url`` and ``label`` (1: block). Every feature is cut at fixed quantiles into ``BINS`` bins. Each
-tree level is one aggregation of gradients by (leaf, feature, bin) over all labelled rows, so the
+Labelled URLs train the trees: any frame with ``url`` and ``label`` (1: block). Where no labels are
+at hand, ``word_labels`` gives them by a list of words for unwanted content among the words of the
+host; the trees never see words, only lengths, depth, digit ratio, entropy, counts and the
+statistics of the suffix, so what they learn reaches hosts whose words are on no list.
+
+Every feature is cut at quantiles into ``BINS`` bins, once. Rows that agree in bins and label are
+one row with a weight. Each tree level is one aggregation of gradients by (leaf, feature, bin)
+over them; the running margin is a stored column, so a job never evaluates earlier trees. The
 driver sees leaves x features x bins rows whatever the input; scores are nested conditionals,
 which stay inside generated code. Nothing here runs Python on the executors.
 
 Defined results: a null URL, or one without ``://``, has an empty host and path and meets no
 rule; without labelled rows of both classes the trees allow everything; repeated URLs are judged
-alike; an empty table gives an empty result.
+alike; input columns that share a name with an added one are replaced, others come through as
+they are; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -19,13 +25,15 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..common import materialise
+from ..common import materialise, small
 
 #: Fixed rules of the contract, as verdict and host suffix with path prefix.
 RULES = [("block", "net/"), ("allow", "example.net/en/"), ("block", "example.com/de/"), ("allow", "org/fr/")]
 BINS, TREES, DEPTH, RATE, L2 = 16, 12, 3, 0.4, 1.0
-#: Suffixes with a statistic of their own; rarer ones share the prior.
-SUFFIXES = 256
+#: Words that mark a host as unwanted, in any of its labels, split at dashes and digits.
+UNWANTED = ["adult", "ads", "bet", "bets", "betting", "casino", "cheap", "escort", "gambling", "loan", "loans", "lottery", "pharmacy", "pills", "poker", "porn", "sex", "spam", "viagra", "xxx"]
+#: Rows of the prior in a suffix's statistic.
+SMOOTH = 10
 NUMERIC = ["length", "host_length", "depth", "host_labels", "digit_ratio", "entropy", "host_entropy", "parameters", "dashes", "suffix_rate"]
 
 
@@ -77,36 +85,37 @@ def features(df: DataFrame) -> DataFrame:
 @dataclass
 class Trees:
     cuts: dict[str, list[float]]
-    suffixes: dict[str, float]
     prior: float
     base: float
-    trees: list[list] = field(default_factory=list)  # a tree: {leaf path: (feature, cut) or value}
+    rates: DataFrame | None = None  # (__suffix, __f_suffix_rate)
+    trees: list[dict] = field(default_factory=list)  # a tree: {path of a node: (feature, cut) or value}
 
-    def suffix_rate(self) -> Column:
-        known = [F.lit(x) for s, r in sorted(self.suffixes.items()) for x in (s, float(r))]
-        return F.coalesce(F.create_map(*known)[F.col("__suffix")], F.lit(float(self.prior))) if known else F.lit(float(self.prior))
+    def with_rate(self, df: DataFrame) -> DataFrame:
+        """df (with ``__suffix``) with the statistic of its suffix; unknown suffixes have the prior."""
+        prior = F.lit(float(self.prior))
+        if self.rates is None:
+            return df.withColumn("__f_suffix_rate", prior)
+        return df.join(self.rates, "__suffix", "left").withColumn("__f_suffix_rate", F.coalesce("__f_suffix_rate", prior))
 
-    def margin(self, tree_count: int | None = None) -> Column:
+    def margin(self) -> Column:
         out = F.lit(float(self.base))
-        for t in self.trees[:tree_count]:
-            out = out + _value(t, ())
+        for t in self.trees:
+            out = out + _value(t, (), lambda name, cut: F.col(f"__f_{name}") <= F.lit(cut))
         return out
 
 
-def _value(tree: dict, at: tuple) -> Column:
+def _value(tree: dict, at: tuple, goes_left) -> Column:
     node = tree[at]
     if isinstance(node, float):
         return F.lit(node)
-    name, cut = node
-    return F.when(F.col(f"__f_{name}") <= F.lit(cut), _value(tree, (*at, 0))).otherwise(_value(tree, (*at, 1)))
+    return F.when(goes_left(*node), _value(tree, (*at, 0), goes_left)).otherwise(_value(tree, (*at, 1), goes_left))
 
 
-def _leaf(tree: dict, at: tuple, number: dict) -> Column:
+def _leaf(tree: dict, at: tuple, number: dict, goes_left) -> Column:
     node = tree.get(at)
     if node is None or isinstance(node, float):
         return F.lit(number.get(at, -1))
-    name, cut = node
-    return F.when(F.col(f"__f_{name}") <= F.lit(cut), _leaf(tree, (*at, 0), number)).otherwise(_leaf(tree, (*at, 1), number))
+    return F.when(goes_left(*node), _leaf(tree, (*at, 0), number, goes_left)).otherwise(_leaf(tree, (*at, 1), number, goes_left))
 
 
 def _gain(g: float, h: float) -> float:
@@ -117,32 +126,35 @@ def fit(labelled: DataFrame, *, trees: int = TREES, depth: int = DEPTH, bins: in
     """Boosted trees for logistic loss on frame (url, label); label 1 means block, nulls are no examples."""
     host, path = parts(F.col("url"))
     seen = labelled.where(F.col("url").isNotNull() & F.col("label").isin(0, 1)).select("url", F.col("label").cast("double").alias("__y"), host.alias("__host"), path.alias("__path"))
+    lexical = [f"__f_{n}" for n in NUMERIC[:-1]]
     # equal feature rows are one row with a weight: URLs repeat, and so do their shapes
-    shaped = features(seen).groupBy("__suffix", "__y", *[f"__f_{n}" for n in NUMERIC[:-1]]).agg(F.count("*").alias("__w"))
-    shaped = materialise(shaped, "url-shapes")
+    shaped = materialise(features(seen).groupBy("__suffix", "__y", *lexical).agg(F.count("*").alias("__w")), "url-shapes")
     total, pos = (float(v or 0) for v in shaped.agg(F.sum("__w"), F.sum(F.col("__w") * F.col("__y"))).first())
-    model = Trees({}, {}, pos / total if total else 0.0, -30.0)
+    model = Trees({}, pos / total if total else 0.0, -30.0)
     if not total or pos in (0.0, total):
         model.base = 30.0 if total and pos else -30.0
         return model
     model.base = math.log(pos / (total - pos))
-    top = shaped.groupBy("__suffix").agg(F.sum("__w").alias("n"), F.sum(F.col("__w") * F.col("__y")).alias("p")).orderBy(F.desc("n"), "__suffix").limit(SUFFIXES)
-    model.suffixes = {r[0]: (float(r["p"]) + 10 * model.prior) / (float(r["n"]) + 10) for r in top.collect()}
-    data = materialise(shaped.withColumn("__f_suffix_rate", model.suffix_rate()), "url-train")
+    rate = (F.sum(F.col("__w") * F.col("__y")) + SMOOTH * model.prior) / (F.sum("__w") + SMOOTH)
+    model.rates = small(shaped.groupBy("__suffix").agg(rate.alias("__f_suffix_rate")), "url-suffixes")
+    rated = model.with_rate(shaped)
     grid = [k / bins for k in range(1, bins)]
-    found = data.agg(*[F.percentile_approx(f"__f_{n}", grid, 10_000).alias(n) for n in NUMERIC]).first()
+    found = rated.agg(*[F.percentile_approx(f"__f_{n}", grid, 10_000).alias(n) for n in NUMERIC]).first()
     model.cuts = {n: sorted(set(found[n]))[:bins] for n in NUMERIC}
+    binned = [_bin(n, model.cuts[n]).cast("int").alias(f"__b_{n}") for n in NUMERIC]
+    keys = [f"__b_{n}" for n in NUMERIC]
+    data = materialise(rated.select(*binned, "__y", "__w").groupBy(*keys, "__y").agg(F.sum("__w").alias("__w")).withColumn("__m", F.lit(model.base)), "url-binned")
+    goes_left = lambda name, cut: F.col(f"__b_{name}") <= model.cuts[name].index(cut)
+    cells = F.array(*[F.struct(F.lit(k).alias("f"), F.col(n).alias("b")) for k, n in enumerate(keys)])
+    prob = 1 / (1 + F.exp(-F.col("__m")))
     for _ in range(trees):
         tree: dict = {}
         open_leaves = [()]
-        scored = data.withColumn("__m", model.margin())
-        prob = 1 / (1 + F.exp(-F.col("__m")))
-        scored = scored.select("*", (F.col("__w") * (prob - F.col("__y"))).alias("__g"), (F.col("__w") * prob * (1 - prob)).alias("__h"))
-        for level in range(depth):
+        scored = data.select(*keys, (F.col("__w") * (prob - F.col("__y"))).alias("__g"), (F.col("__w") * prob * (1 - prob)).alias("__h"))
+        for _ in range(depth):
             number = {at: i for i, at in enumerate(open_leaves)}
-            leafed = scored.withColumn("__leaf", _leaf(tree, (), number)).where("__leaf >= 0")
-            binned = F.array(*[F.struct(F.lit(k).alias("f"), _bin(n, model.cuts[n]).alias("b")) for k, n in enumerate(NUMERIC)])
-            hist = leafed.select("__leaf", "__g", "__h", F.explode(binned).alias("e")).groupBy("__leaf", "e.f", "e.b").agg(F.sum("__g").alias("g"), F.sum("__h").alias("h")).collect()
+            leafed = scored.withColumn("__leaf", _leaf(tree, (), number, goes_left)).where("__leaf >= 0")
+            hist = leafed.select("__leaf", "__g", "__h", F.explode(cells).alias("e")).groupBy("__leaf", "e.f", "e.b").agg(F.sum("__g").alias("g"), F.sum("__h").alias("h")).collect()
             nexts = []
             for at, i in number.items():
                 split, left, right = _best_split([r for r in hist if r["__leaf"] == i], model.cuts)
@@ -156,6 +168,7 @@ def fit(labelled: DataFrame, *, trees: int = TREES, depth: int = DEPTH, bins: in
             if not open_leaves:
                 break
         model.trees.append(tree)
+        data = materialise(data.withColumn("__m", F.col("__m") + _value(tree, (), goes_left)), "url-margins")
     return model
 
 
@@ -186,26 +199,30 @@ def _best_split(hist: list, cuts: dict) -> tuple:
     return pick if pick else (None, -RATE * g / (h + L2), None)
 
 
+ADDED = ["__host", "__path", "__rule", "__p_block", "__verdict"]
+
+
 def judge(pages: DataFrame, model: Trees, rules=RULES) -> DataFrame:
     """pages with ``__host``, ``__path``, ``__rule``, ``__p_block`` and ``__verdict``."""
+    own = {*ADDED, "__suffix", *[f"__f_{n}" for n in NUMERIC]}
+    kept = [c for c in pages.columns if c.lower() not in own]
     host, path = parts(F.col("url"))
-    df = features(pages.select("*", host.alias("__host"), path.alias("__path"))).withColumn("__f_suffix_rate", model.suffix_rate())
+    df = model.with_rate(features(pages.select(*[F.col(f"`{c}`") for c in kept], host.alias("__host"), path.alias("__path"))))
     df = df.withColumn("__rule", rule_of(F.col("__host"), F.col("__path"), rules)).withColumn("__p_block", 1 / (1 + F.exp(-model.margin())))
     said = None
     for verdict, rule in rules:
         said = F.when(F.col("__rule") == rule, verdict) if said is None else said.when(F.col("__rule") == rule, verdict)
     own = F.when(F.col("__p_block") >= 0.5, "block").otherwise("allow")
-    return df.withColumn("__verdict", own if said is None else said.otherwise(own))
+    return df.withColumn("__verdict", own if said is None else said.otherwise(own)).select(*[F.col(f"`{c}`") for c in kept], *ADDED)
 
 
-def rule_labels(pages: DataFrame, rules=RULES) -> DataFrame:
-    """(url, label) of the URLs that a rule decides."""
-    host, path = parts(F.col("url"))
-    rule = rule_of(host, path, rules)
-    return pages.select("url", F.when(rule.isin([r for v, r in rules if v == "block"]), 1).when(rule.isNotNull(), 0).alias("label")).where("label is not null")
+def word_labels(pages: DataFrame, words: list[str] = UNWANTED) -> DataFrame:
+    """(url, label) of every URL with a host: 1 if a word of the host is on the list."""
+    host, _ = parts(F.col("url"))
+    return pages.select("url", F.arrays_overlap(F.split(host, r"[.\-_0-9]+"), F.array(*map(F.lit, words))).cast("int").alias("label")).where(F.contains("url", F.lit("://")))
 
 
 def op6_url_filter(spark, sf_dir: str) -> DataFrame:
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url")
-    model = fit(rule_labels(pages))
+    model = fit(word_labels(pages))
     return judge(pages, model).select("page_id", F.col("__host").alias("host"), F.col("__path").alias("path"), F.col("__rule").alias("rule"), F.col("__verdict").alias("verdict"), F.round("__p_block", 6).alias("p_block"))

@@ -350,6 +350,70 @@ def test_op6_learns(spark):
     assert np.mean([(r["__verdict"] == "block") == bool(r["label"]) for r in out]) > 0.95
 
 
+def plain_trees(model, row):
+    """Margin of one row of features by walking the trees."""
+    out = model.base
+    for t in model.trees:
+        at = ()
+        while not isinstance(t[at], float):
+            name, cut = t[at]
+            at = (*at, 0 if row[f"__f_{name}"] <= cut else 1)
+        out += t[at]
+    return out
+
+
+def test_op6_new_hosts(spark):
+    """Hosts with unwanted words are blocked where training never saw them, and by walking the trees; others are allowed."""
+    pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet").select("page_id", "url")
+    host = urlfilter.parts(F.col("url"))[0]
+    for k in range(3):
+        part = F.crc32(host.cast("binary")) % 3 == k
+        model = urlfilter.fit(urlfilter.word_labels(pages.where(~part)))
+        rest = pages.where(part & ~urlfilter.rule_of(*urlfilter.parts(F.col("url"))).isNotNull())
+        got = urlfilter.judge(rest, model, []).join(urlfilter.word_labels(rest).distinct(), "url").collect()
+        right = [(r["__verdict"] == "block") == bool(r["label"]) for r in got]
+        assert len(right) > 100 and np.mean(right) > 0.97
+    h, p = urlfilter.parts(F.col("url"))
+    feats = model.with_rate(urlfilter.features(pages.select("url", h.alias("__host"), p.alias("__path")))).distinct()
+    want = {r["url"]: 1 / (1 + math.exp(-plain_trees(model, r))) for r in feats.collect()}
+    assert all(r["__p_block"] == pytest.approx(want[r["url"]]) for r in urlfilter.judge(pages, model, []).collect())
+
+
+def test_clashing_names(spark, docs):
+    """Columns of the caller's that are named like an operator's own come through stages as they are, and are replaced in operators."""
+    pages = spark.createDataFrame([("http://a.org/x", 5, 6)], "url string, __host int, `a.b` int").withColumn("__Path", F.lit(1))
+    out = urlfilter.judge(pages, urlfilter.fit(pages.select("url", F.lit(1).alias("label"))))
+    assert out.select("__host", "`a.b`").first()[:] == ("a.org", 6)
+    clash = docs.select("*", *[F.lit(i).alias(n) for i, n in enumerate(["__score", "__kept", "__epoch", "__uid", "__s_n_words", "a.b", "__row"])])
+    assert mixing.mix(clash).count() >= docs.count()
+    d = "/root/testdata/sf0.001"
+    base = spark.read.parquet(f"{d}/documents.parquet").select("*", *[F.lit(i).alias(n) for i, n in enumerate(["__score", "__kept", "__epoch", "__s_n_words", "a.b", "__row"])])
+    for stage in (rules.stage, quality.stage, simhash.stage, mixing.stage):
+        out = stage(spark, base, d)
+        assert out.columns == base.columns and out.count()
+        assert {r[-6:] for r in map(tuple, out.collect())} == {(0, 1, 2, 3, 4, 5)}
+
+
+def test_long_text(spark, tmp_path):
+    """A text of two megabytes goes through every operator on texts whole."""
+    rng = np.random.default_rng(2)
+    long = " ".join(f"w{x}" + ("\n" if x % 11 == 0 else "") for x in rng.integers(0, 3000, 380_000))
+    d = str(tmp_path)
+    spark.createDataFrame([(1, long, "en", "s", len(long)), (2, "short text", "en", "s", 10), (5, long + " end", "en", "s", 1)], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{d}/documents.parquet")
+    spark.createDataFrame([(1, 1, 0), (2, 0, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{d}/labels.parquet")
+    q = registry.queries()
+    got = {n.split("_")[0]: {r["doc_id"]: r for r in q[n](spark, d).collect()} for n in q if n != "pipeline" and n.split("_")[0] not in ("op6", "op8")}
+    assert len(long) > 2_000_000 and 0 <= got["op1"][1]["score"] <= 1 and got["op2"][1] and got["op3"][1]["n_tokens"] == 380_000
+    r = got["op4"][1]
+    assert (r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"]) == brute_rules(long)
+    assert int(got["op5"][1]["fingerprint"], 16) == brute_fingerprint(long) and got["op5"][5]["component_id"] == 1
+    assert got["op7"][1]["decoded_sha256"] == hashlib.sha256(long.encode()).hexdigest()
+    n = len(long.encode())
+    assert got["op9"][1]["n_bytes"] == n and got["op9"][1]["payload_sha256"] == hashlib.sha256(long.encode() + b"\xff" * (-n % 576)).hexdigest()
+    assert got["op10"][1]["size"] == n + 16
+    assert simhash.stage(spark, spark.read.parquet(f"{d}/documents.parquet"), d).select("doc_id").orderBy("doc_id").collect() == [(1,), (2,)]
+
+
 def test_op2_weights():
     tokens = {"a": 1000, "b": 100, "c": 10}
     w = mixing.weights(tokens, mixing.find_alpha(tokens, min_entropy=1.0))
