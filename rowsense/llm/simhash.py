@@ -305,10 +305,12 @@ def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     Where an id names several texts, the one of the smallest hash stays; components without any id
     keep one row; rows that repeat one another count once. Null and empty texts are one component.
     """
-    found = near_duplicates(docs.select("doc_id", "text"))
+    found = materialise(near_duplicates(docs.select("doc_id", "text")), "simhash-rows")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("bare"), "doc_id", "__row")).alias("first")
     chosen = materialise(found.groupBy("__root").agg(first, F.count("*").alias("__n")).select(F.col("first.__row").alias("__row"), "__n"), "simhash-chosen")
+    # what goes is far less than what stays, and a list of so many numbers is broadcast only up to a counted size
+    gone = small(found.select("__row").join(chosen.hint("merge"), "__row", "left_anti").distinct(), "simhash-gone")
     row = free_name(docs, "__row")
-    kept = docs.withColumn(row, F.xxhash64("doc_id", "text")).join(chosen.select(F.col("__row").alias(row)), row, "left_semi")
+    kept = docs.withColumn(row, F.xxhash64("doc_id", "text")).join(gone.withColumnRenamed("__row", row), row, "left_anti")
     repeated = found.join(chosen.where("__n > 1"), "__row").groupBy("__row").count().where("count > 1").limit(1).count()
     return (kept.dropDuplicates([row]) if repeated else kept).select(*[F.col(f"`{c}`") for c in docs.columns])
