@@ -1,8 +1,9 @@
 """Cell attributes as bit masks, similarity with neighbouring rows, counts and their encodings.
 
-A row's cells are one array; an attribute is one bit of a cell's mask, so similarity is bit
-arithmetic between the masks of two rows and counting is a filter over the array. All of it is
-built from native expressions.
+An attribute is one bit of a cell's mask, computed on flat cells inside generated code. Similarity
+compares a cell's mask with those of the cells above and below it by one window, and counting is
+one aggregation of bits by row. Tables are cut into blocks of rows for both, so one exchange serves
+them and no task holds a whole table; a block's neighbouring rows travel with it.
 """
 
 from __future__ import annotations
@@ -13,9 +14,15 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..model import BOOLEANS, DATE, DISCRETE, NUMBER
+from ..model import BOOLEANS, DATE, DISCRETE, NUMBER, TAGS, TOTAL_WORDS
 
-CELL = ["col_no", "text", "colspan", "bold", "italic", "align", "bg", "font"]
+#: What a reader may leave out, with the value that then holds.
+DEFAULTS = {
+    "colspan": "1", "rowspan": "1", "bold": "false", "italic": "false", "underline": "false", "align": "'left'", "fg": "'none'", "bg": "'none'",
+    "font": "'none'", "is_th": "false", "in_thead": "false", "label": "cast(null as string)", "doc_id": "cast(0 as bigint)",
+}
+#: Rows of a block.
+BLOCK = 4096
 
 
 @dataclass(frozen=True)
@@ -26,6 +33,21 @@ class LengthStats:
     sd: float
 
 
+def standard(cells: DataFrame) -> DataFrame:
+    """Cells of any reader with every column that attributes need; ``format`` comes from the text where the reader has none."""
+    have = set(cells.columns)
+    df = cells.select("*", *[F.expr(v).alias(k) for k, v in DEFAULTS.items() if k not in have])
+    return df if "format" in have else df.withColumn("format", number_format(F.col("text")))
+
+
+def number_format(text: Column) -> Column:
+    """Class of a displayed value: none, percent, currency, iso or slash dates, integer, grouped, fixed with its decimals, text."""
+    t = F.trim(F.regexp_replace(text, "\u00a0", " "))
+    decimals = F.length(F.regexp_extract(t, "[.]([0-9]+)", 1)).cast("string")
+    number = F.when(F.contains(t, F.lit("%")), "percent").when(F.contains(t, F.lit("$")), "currency").when(F.contains(t, F.lit(".")), F.concat(F.lit("fixed"), decimals)).when(F.contains(t, F.lit(",")), "grouped").otherwise("integer")
+    return F.when(F.coalesce(t == "", F.lit(True)), "none").when(t.rlike(NUMBER), number).when(t.rlike(DATE), F.when(F.contains(t, F.lit("-")), "iso").otherwise("slash")).otherwise("text")
+
+
 def kind(text: Column) -> Column:
     """empty, number, date or text."""
     t = F.trim(F.regexp_replace(text, " ", " "))
@@ -40,81 +62,67 @@ def length_stats(cells: DataFrame, fraction: float | None = 0.01, seed: int = 42
     return LengthStats(float(r[0] or 0.0), float(r[1] or 0.0))
 
 
-def flags(c: dict[str, Column], stats: LengthStats) -> dict[str, Column]:
-    """The Boolean attributes of one cell."""
-    t, k, n = c["text"], c["kind"], F.length(c["text"])
+def flags(stats: LengthStats, total_words: list[str] = TOTAL_WORDS) -> dict[str, Column]:
+    """The Boolean attributes of a standard cell with its ``kind``."""
+    c, k, n = F.col, F.col("kind"), F.length("text")
+    word = F.lower("text").rlike("|".join(total_words))
     return {
-        "ISMERGED": c["colspan"] > 1, "ISBOLD": c["bold"], "ISITALIC": c["italic"], "ISCOLORED": c["bg"] != "none", "ISEMPTY": k == "empty", "ISTEXT": k == "text", "ISNUMERIC": k == "number", "ISDATE": k == "date",
-        "ISSHORTTEXT": (k == "text") & (n < F.lit(max(stats.mean - stats.sd, 0.0))), "ISLONGTEXT": (k == "text") & (n > F.lit(stats.mean + stats.sd)), "ISTOTAL": F.contains(F.lower(t), F.lit("total")), "ISUNDERLINED": F.lit(False),
+        "ISMERGED": (c("colspan") > 1) | (c("rowspan") > 1), "ISBOLD": c("bold"), "ISITALIC": c("italic"), "ISCOLORED": (c("bg") != "none") | (c("fg") != "none"), "ISEMPTY": k == "empty", "ISTEXT": k == "text", "ISNUMERIC": k == "number", "ISDATE": k == "date",
+        "ISSHORTTEXT": (k == "text") & (n < F.lit(max(stats.mean - stats.sd, 0.0))), "ISLONGTEXT": (k == "text") & (n > F.lit(stats.mean + stats.sd)), "ISTOTAL": word, "ISUNDERLINED": c("underline"), "ISTH": c("is_th"), "ISTHEAD": c("in_thead"),
     }
 
 
-def mask(c: dict[str, Column], stats: LengthStats) -> Column:
-    """One bit for each Boolean attribute."""
-    found, out = flags(c, stats), F.lit(0)
-    for i, name in enumerate(BOOLEANS):
-        out = out + F.when(F.coalesce(found[name], F.lit(False)), 1 << i).otherwise(0)
-    return out
-
-
-def nested_rows(cells: DataFrame, stats: LengthStats) -> DataFrame:
-    """One record per grid row, its cells in column order; masks are computed on flat cells, inside generated code."""
-    kinded = cells.withColumn("kind", kind(F.col("text")))
-    flat = kinded.withColumn("mask", mask({c: F.col(c) for c in [*CELL, "kind"]}, stats))
-    return flat.groupBy("doc_id", "table_id", "row_no", "label").agg(F.array_sort(F.collect_list(F.struct("col_no", "mask", *DISCRETE))).alias("cells"))
-
-
-def with_masks(rows: DataFrame) -> DataFrame:
-    """Rows with their masks and those of the rows before and after in the same table (one window, one shuffle)."""
-    df = rows
-    for d in ("mask", *DISCRETE):
-        df = df.withColumn(d, F.col(f"cells.{d}"))
-    w = W.partitionBy("table_id").orderBy("row_no")
-    for side, f in (("prev", F.lag), ("next", F.lead)):
-        for name in ("mask", *DISCRETE):
-            df = df.withColumn(f"{name}_{side}", f(name).over(w))
-    return df
-
-
-def _count(array: Column, holds) -> Column:
-    return F.size(F.filter(array, holds))
-
-
-def _has(bit: int):
-    return lambda m: m.bitwiseAND(F.lit(bit)) != 0
-
-
-def _beside(near: Column, bit: int):
-    """Pairs (has it, the neighbour in the same column has it); no neighbour counts as lacking it."""
-    return lambda m, k: F.struct((m.bitwiseAND(F.lit(bit)) != 0).alias("own"), F.coalesce(F.try_element_at(near, k + 1).bitwiseAND(F.lit(bit)) != 0, F.lit(False)).alias("other"))
-
-
-def _equal_beside(near: Column):
-    return lambda v, k: F.coalesce(v == F.try_element_at(near, k + 1), F.lit(False))
-
-
-def _holding(name: str):
-    return lambda v: F.struct(F.concat(F.lit(f"{name}="), v).alias("attr"), _count(F.col(name), lambda x: x == v).alias("c"))
-
-
-def counts(masked: DataFrame, similarity: bool = True) -> DataFrame:
-    """(…, raw): raw is an array of (attr, c) for every attribute, r is the row's width."""
-    sides = ("prev", "next") if similarity else ()
-    out = []
-    for i, name in enumerate(BOOLEANS):
-        out.append((name, _count(F.col("mask"), _has(1 << i))))
+def masked(cells: DataFrame, stats: LengthStats, names: list[str], total_words: list[str] = TOTAL_WORDS) -> DataFrame:
+    """Standard cells as keys, mask (a bit for each name) and discrete attributes."""
+    df = standard(cells).withColumn("kind", kind(F.col("text")))
+    found, mask = flags(stats, total_words), F.lit(0)
+    for i, name in enumerate(names):
+        mask = mask + F.when(F.coalesce(found[name], F.lit(False)), 1 << i).otherwise(0)
+    return df.select("doc_id", "table_id", "row_no", "col_no", "label", *DISCRETE, mask.alias("mask"))
+
+
+def counts(cells: DataFrame, stats: LengthStats, similarity: bool = True, *, tags: bool = False, total_words: list[str] = TOTAL_WORDS, sides: tuple[str, ...] = ("prev", "next")) -> DataFrame:
+    """(doc_id, table_id, row_no, label, r, raw): raw is an array of (attr, c) for every attribute, r is the row's width.
+
+    ``tags`` adds the attributes of header tags; ``sides`` are the neighbours that similarity looks at.
+    A cell's neighbour is the cell of its column in the row next to it; without one nothing is common.
+    """
+    names = BOOLEANS + (TAGS if tags else [])
+    sides = sides if similarity else ()
+    df = masked(cells, stats, names, total_words)
+    own, at = F.floor(F.col("row_no") / BLOCK).cast("int"), F.col("row_no") % BLOCK
+    if sides:
+        blocks = F.array_compact(F.array(own, F.when((at == 0) & (F.col("row_no") > 0), own - 1), F.when(at == BLOCK - 1, own + 1)))
+        df = df.withColumn("block", F.explode(blocks))
+    else:
+        df = df.withColumn("block", own)
+    df = df.repartition("table_id", "block")
+    w = W.partitionBy("table_id", "block", "col_no").orderBy("row_no")
+    for side, f, step in (("prev", F.lag, -1), ("next", F.lead, 1)):
+        if side in sides:
+            beside = f("row_no").over(w) == F.col("row_no") + step
+            df = df.select("*", F.when(beside, f("mask").over(w)).otherwise(0).alias(f"mask_{side}"), *[F.when(beside, f(n).over(w)).alias(f"{n}_{side}") for n in DISCRETE])
+    df = df.where(F.col("block") == own)
+    bit = lambda m, i: F.sum(F.shiftright(m, i).bitwiseAND(F.lit(1)))
+    sums = []
+    for i, name in enumerate(names):
+        sums.append((name, bit(F.col("mask"), i)))
         for side in sides:
-            both = F.transform("mask", _beside(F.coalesce(F.col(f"mask_{side}"), F.array().cast("array<int>")), 1 << i))
-            out.append((f"{name}.same.{side}", _count(both, lambda p: p["own"] & p["other"])))
-            out.append((f"{name}.diff.{side}", _count(both, lambda p: p["own"] & ~p["other"])))
+            near = F.col(f"mask_{side}")
+            sums.append((f"{name}.same.{side}", bit(F.col("mask").bitwiseAND(near), i)))
+            sums.append((f"{name}.diff.{side}", bit(F.col("mask").bitwiseAND(F.bitwise_not(near)), i)))
     for name in DISCRETE:
         for side in sides:
-            same = F.transform(name, _equal_beside(F.coalesce(F.col(f"{name}_{side}"), F.array().cast("array<string>"))))
-            out.append((f"{name}.same.{side}", _count(same, lambda s: s)))
-    raw = F.array(*[F.struct(F.lit(n).alias("attr"), c.alias("c")) for n, c in out])
+            sums.append((f"{name}.same.{side}", F.sum(F.coalesce(F.col(name) == F.col(f"{name}_{side}"), F.lit(False)).cast("int"))))
+    got = df.groupBy("doc_id", "table_id", "block", "row_no", "label").agg(F.count("*").cast("int").alias("r"), *[x.cast("int").alias(f"s{i}") for i, (_, x) in enumerate(sums)], *[F.collect_list(n).alias(f"all_{n}") for n in DISCRETE])
+    raw = F.array(*[F.struct(F.lit(n).alias("attr"), F.col(f"s{i}").alias("c")) for i, (n, _) in enumerate(sums)])
     for name in DISCRETE:  # one indicator for each value that the row holds
-        raw = F.concat(raw, F.transform(F.array_distinct(name), _holding(name)))
-    return masked.select("doc_id", "table_id", "row_no", "label", F.size("cells").alias("r"), raw.alias("raw"))
+        raw = F.concat(raw, F.transform(F.array_sort(F.array_distinct(f"all_{name}")), _holding(name)))
+    return got.select("doc_id", "table_id", "row_no", "label", "r", raw.alias("raw"))
+
+
+def _holding(name: str):
+    return lambda v: F.struct(F.concat(F.lit(f"{name}="), v).alias("attr"), F.size(F.filter(f"all_{name}", lambda x: x == v)).alias("c"))
 
 
 def bit_length(x: Column) -> Column:

@@ -31,7 +31,7 @@ def annotated(spark, d) -> DataFrame:
 
 
 def counted(cells: DataFrame, similarity: bool = True) -> DataFrame:
-    return materialise(C.counts(C.with_masks(C.nested_rows(cells, C.length_stats(cells, None))), similarity), "counted")
+    return materialise(C.counts(cells, C.length_stats(cells, None), similarity), "counted")
 
 
 def crf_predictions(rows: DataFrame, scheme: str, k: int = 10, max_iter: int = 15) -> DataFrame:
@@ -120,7 +120,7 @@ def transfer(spark, d) -> DataFrame:
     """Train on the sheets, apply unchanged to the census table."""
     cells, other = annotated(spark, d).where(in_sample()), R.census_cells(spark, d)
     stats = C.length_stats(cells, None)
-    feats = [C.features(C.counts(C.with_masks(C.nested_rows(x, stats))), "logbin") for x in (cells, other)]
+    feats = [C.features(C.counts(x, stats), "logbin") for x in (cells, other)]
     vocab = crf.vocabulary(feats[0], 2)
     model = crf.fit(crf.sequences(feats[0], vocab, LABELS), vocab, LABELS, max_iter=30, tasks=8)[0]
     seqs = crf.sequences(feats[1], vocab, LABELS)

@@ -16,22 +16,19 @@ STATS = C.LengthStats(8.0, 4.0)  # fixed thresholds for the queries that an orac
 KIND = f"case when trim(text) = '' then 'empty' when REGEX(trim(text), '{NUMBER}') then 'number' when REGEX(trim(text), '{DATE}') then 'date' else 'text' end".replace("REGEX", "regexp_matches")
 CELLS = f"({R.SHEET_CELLS})"
 #: Attributes that oracles repeat.
-FLAGS = {"ISMERGED": "colspan > 1", "ISBOLD": "bold", "ISITALIC": "italic", "ISCOLORED": "bg <> 'none'", "ISEMPTY": "kind = 'empty'", "ISTEXT": "kind = 'text'", "ISNUMERIC": "kind = 'number'", "ISDATE": "kind = 'date'", "ISSHORTTEXT": "kind = 'text' and length(text) < 4", "ISLONGTEXT": "kind = 'text' and length(text) > 12", "ISTOTAL": "contains(lower(text), 'total')"}
+FLAGS = {"ISMERGED": "colspan > 1", "ISBOLD": "bold", "ISITALIC": "italic", "ISCOLORED": "bg <> 'none'", "ISEMPTY": "kind = 'empty'", "ISTEXT": "kind = 'text'", "ISNUMERIC": "kind = 'number'", "ISDATE": "kind = 'date'", "ISSHORTTEXT": "kind = 'text' and length(text) < 4", "ISLONGTEXT": "kind = 'text' and length(text) > 12", "ISTOTAL": "contains(lower(text), 'total')", "ISUNDERLINED": "underline"}
+FORMAT = f"case kind when 'empty' then 'none' when 'text' then 'text' when 'date' then case when contains(text, '-') then 'iso' else 'slash' end else case when contains(text, '%') then 'percent' when contains(text, '$') then 'currency' when contains(text, '.') then 'fixed' || cast(length(regexp_extract(text, '[.]([0-9]+)', 1)) as varchar) when contains(text, ',') then 'grouped' else 'integer' end end"
 KINDED = f"k as (select *, {KIND} as kind from {CELLS})"
 _counts = lambda extra="": ", ".join(f"sum(case when {e} then 1 else 0 end) as {n}" for n, e in FLAGS.items())
 ROWC = f"with {KINDED}, r as (select table_id, row_no, label, count(*) as r, {_counts()} from k group by 1, 2, 3), u as (" + " union all ".join(f"select table_id, row_no, label, r, '{n}' as attr, {n} as c from r" for n in FLAGS) + ")"
 BIN = "case when c = 0 then '0' when c = r then '0-' when 2 * c <= r then cast(cast(floor(log2(c)) as int) + 1 as varchar) else cast(cast(floor(log2(r - c)) as int) + 1 as varchar) || '-' end || ',' || cast(cast(floor(log2(r)) as int) as varchar)"
 
 
-def masked(spark, d) -> DataFrame:
-    return C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS))
-
-
 def raw(spark, d, similarity=False) -> DataFrame:
     """(table_id, row_no, label, r, attr, c) of the Boolean attributes."""
-    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS)), similarity)
+    x = C.counts(R.sheet_cells(spark, d), STATS, similarity)
     names = list(FLAGS)
-    return x.select("table_id", "row_no", "label", "r", F.explode("raw").alias("e")).select("table_id", "row_no", "label", "r", "e.attr", "e.c").where(F.col("attr").isin(*names) if not similarity else F.col("attr").contains(".") & ~F.col("attr").rlike("^(align|font|ISUNDERLINED)"))
+    return x.select("table_id", "row_no", "label", "r", F.explode("raw").alias("e")).select("table_id", "row_no", "label", "r", "e.attr", "e.c").where(F.col("attr").isin(*names) if not similarity else F.col("attr").contains(".") & ~F.col("attr").contains("="))
 
 
 def text_lengths(spark, d) -> DataFrame:
@@ -95,7 +92,7 @@ END = [6, 1, 3, 0, 0, 5, 6]
 
 
 def demo_emissions(spark, d) -> DataFrame:
-    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS)), False)
+    x = C.counts(R.sheet_cells(spark, d), STATS, False)
     c = F.map_from_entries("raw")
     x = x.select("table_id", "row_no", "r", c["ISEMPTY"].alias("empty"), c["ISNUMERIC"].alias("num"), c["ISBOLD"].alias("bold"), c["ISTOTAL"].alias("total"))
     return x.select("table_id", "row_no", F.array(*[F.expr(EMIT[k]).cast("long") for k in LABELS]).alias("e"))
@@ -158,7 +155,7 @@ def predictions(seqs: DataFrame, decoded: DataFrame, labels: list[str]) -> DataF
 def sheet_features(spark, d, scheme="logbin") -> DataFrame:
     cells = R.sheet_cells(spark, d)
     stats = C.length_stats(cells, None)
-    return C.features(C.counts(C.with_masks(C.nested_rows(cells, stats))), scheme)
+    return C.features(C.counts(cells, stats), scheme)
 
 
 def crf_label_sheets(spark, d) -> DataFrame:
@@ -238,7 +235,7 @@ def queries() -> dict:
 
 def demo_scores(spark, d) -> DataFrame:
     """Row scores of the fixed integer model, long form."""
-    x = C.counts(C.with_masks(C.nested_rows(R.sheet_cells(spark, d), STATS)), False)
+    x = C.counts(R.sheet_cells(spark, d), STATS, False)
     c = F.map_from_entries("raw")
     x = x.select("table_id", "row_no", "r", c["ISEMPTY"].alias("empty"), c["ISNUMERIC"].alias("num"), c["ISBOLD"].alias("bold"), c["ISTOTAL"].alias("total"))
     return x.select("table_id", "row_no", F.explode(F.array(*[F.struct(F.lit(k).alias("label"), F.expr(EMIT[k]).cast("long").alias("score")) for k in LABELS])).alias("e")).select("table_id", "row_no", "e.*")
@@ -249,6 +246,7 @@ def oracle_sql() -> dict:
     sim = " union all ".join(
         f"select label, '{n}.{m}.{s}' as attr, sum(case when a.{n} and {'coalesce(b.' + n + ', false)' if m == 'same' else 'not coalesce(b.' + n + ', false)'} then 1 else 0 end) as c from f a left join f b on b.table_id = a.table_id and b.col_no = a.col_no and b.row_no = a.row_no {'-' if s == 'prev' else '+'} 1 group by 1"
         .replace("select label", "select a.label") for n in FLAGS for s in ("prev", "next") for m in ("same", "diff"))
+    sim += "".join(f" union all select a.label, '{n}.same.{s}' as attr, sum(case when a.{n} = b.{n} then 1 else 0 end) as c from f a left join f b on b.table_id = a.table_id and b.col_no = a.col_no and b.row_no = a.row_no {'-' if s == 'prev' else '+'} 1 group by 1" for n in ("align", "font", "format") for s in ("prev", "next"))
     prf = "select cls, sum(t) as truths, sum(a) as given, sum(ok) as \"right\" from (select truth as cls, 1 as t, 0 as a, case when truth = assigned then 1 else 0 end as ok from p union all select assigned, 0, 1, 0 from p) group by 1"
     return {
         "class_counts": f"select label, count(*) as n from ({R.SHEET_ROWS}) group by 1",
@@ -258,7 +256,7 @@ def oracle_sql() -> dict:
         "cell_types": f"with {KINDED} select label, kind, count(*) as n from k group by 1, 2",
         "cell_attr_counts": ROWC + " select label, attr, sum(c) as c from u group by 1, 2",
         "text_length_stats": f"select count(*) as n, round(avg(length(text)), 6) as mean, round(stddev_pop(length(text)), 4) as sd from (select text from benchmark union all select text from documents) where {KIND} = 'text'",
-        "similarity_counts": f"with {KINDED}, f as (select table_id, row_no, col_no, label, {near} from k) {sim}",
+        "similarity_counts": f"with {KINDED}, f as (select table_id, row_no, col_no, label, align, font, {FORMAT} as format, {near} from k) {sim}",
         "logbin_sheets": ROWC + f" select attr, {BIN} as bin, count(*) as n from u group by 1, 2",
         "logbin_wide": f"select vec_id, cast(c as int) as c, {BIN} as bin from (select vec_id, len(list_filter(embedding, lambda v: v < 0)) as c, len(embedding) as r from embeddings)",
         "enc_linear": ROWC + " select attr, round(cast(c as double) / r, 6) as v, count(*) as n from u group by 1, 2",

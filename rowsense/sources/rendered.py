@@ -61,6 +61,7 @@ select doc_id, table_id, row_no, cast(col_no as int) as col_no, cast(n_cols as i
   cast(case when label = 'H' and ri = 1 then case when col_no < 2 then 2 else n_cols - 2 end when label = 'T' and cust % 2 = 0 then n_cols else 1 end as int) as colspan,
   coalesce(label = 'H' and cust % 7 <> 0 or label = 'T' and cust % 6 <> 0 or label = 'G' and cust % 3 <> 0 or label = 'A' and cust % 3 <> 1 or label = 'D' and pk % 23 = 0, false) as bold,
   coalesce(label = 'G' and cust % 3 = 0, false) as italic,
+  coalesce(label = 'A' and cust % 3 = 1, false) as underline,
   case when label = 'H' and cust % 5 <> 0 then 'center' when label in ('D', 'A') and cust % 11 <> 0 and col_no in (0, 2, 4, 7, 8) then 'right' else 'left' end as align,
   case when label = 'H' and cust % 4 = 1 then 'c0c0c0' else 'none' end as bg,
   case cust % 3 when 0 then 'arial' when 1 then 'calibri' else 'times' end as font
@@ -105,7 +106,7 @@ select cast(row_number() over (order by sec, g, gi, n) - 1 as int) as row_no, la
 
 CENSUS_CELLS = f"""
 select cast(0 as bigint) as doc_id, cast(-1 as bigint) as table_id, row_no, cast(col_no as int) as col_no, 4 as n_cols, label, case col_no when 0 then t0 when 1 then t1 when 2 then t2 else t3 end as text,
-  1 as colspan, label in ('H', 'T', 'A', 'G') as bold, false as italic, case when label = 'H' then 'center' when col_no > 0 then 'right' else 'left' end as align, 'none' as bg, 'arial' as font
+  1 as colspan, label in ('H', 'T', 'A', 'G') as bold, false as italic, false as underline, case when label = 'H' then 'center' when col_no > 0 then 'right' else 'left' end as align, 'none' as bg, 'arial' as font
 from ({CENSUS_ROWS}) r cross join (select 0 as col_no union all select 1 union all select 2 union all select 3) c
 """
 

@@ -188,7 +188,7 @@ def test_folds_by_document(spark):
 
 def test_plan_has_no_python_and_one_shuffle_to_mask(spark):
     df = R.sheet_cells(spark, "/root/testdata/sf0.001")
-    plan = C.counts(C.with_masks(C.nested_rows(df, C.LengthStats(8, 4))))._jdf.queryExecution().executedPlan().toString()
+    plan = C.counts(df, C.LengthStats(8, 4))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "ArrowEval" not in plan
     decoded = crf.decode(crf.sequences(_toy(spark), {"x0": 0}, ["D", "H"]), {})
     assert decoded.columns == ["doc_id", "table_id", "fold", "labels", "mean_logprob"]
