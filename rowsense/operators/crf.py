@@ -2,7 +2,8 @@
 
 Training data are sequences of integer feature ids, stored once; every evaluation is one job in
 which each task adds up loss and gradient of its tables for all folds at once, so ten folds need
-one scan. Weights are small (features x labels) and travel with the task.
+one scan. Weights (features x labels) are broadcast; the tasks' gradients are summed on executors,
+a task for each fold, and the driver gets one copy for each fold however many tasks there are.
 """
 
 from __future__ import annotations
@@ -12,6 +13,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -57,6 +59,14 @@ def forward_backward(e: np.ndarray, trans: np.ndarray, start: np.ndarray, end: n
     return z, marg, pair
 
 
+def log_partition(e: np.ndarray, trans: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """log Z of equal-length sequences."""
+    al = start + e[:, 0]
+    for t in range(1, e.shape[1]):
+        al = _lse(al[:, :, None] + trans, 1) + e[:, t]
+    return _lse(al + end, 1)
+
+
 def viterbi(e: np.ndarray, trans: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Best paths and their scores of equal-length sequences; ties go to the lower label."""
     b, n, k = e.shape
@@ -99,15 +109,31 @@ def block_viterbi(e: np.ndarray, trans: np.ndarray, start: np.ndarray, end: np.n
     return np.concatenate(out)
 
 
-def sequences(feats: DataFrame, vocab: dict[str, int], labels: list[str], folds: DataFrame | None = None) -> DataFrame:
-    """(table_id, fold, n, sizes, ids, vals, y) of feature rows (doc_id, table_id, row_no, label, feats)."""
-    spark = feats.sparkSession
-    known = spark.createDataFrame([(k, v) for k, v in vocab.items()], "name string, id int")
-    flat = feats.select("doc_id", "table_id", "row_no", "label", F.explode_outer("feats").alias("f")).select("doc_id", "table_id", "row_no", "label", "f.*").join(F.broadcast(known), "name", "left")
-    rows = flat.groupBy("doc_id", "table_id", "row_no", "label").agg(F.array_sort(F.collect_list(F.when(F.col("id").isNotNull(), F.struct("id", "value")))).alias("fs"))
+def numbered(feats: DataFrame, vocab: dict[str, int], labels: list[str]) -> DataFrame:
+    """(doc_id, table_id, row_no, y, ids, vals) of feature rows (.., label, feats): names become ids inside the row, names outside the vocabulary go."""
+    sent = feats.sparkSession.sparkContext.broadcast(sorted(vocab, key=vocab.get))
     y = F.array_position(F.array(*map(F.lit, labels)), F.col("label")).cast("int") - 1
-    one = rows.groupBy("doc_id", "table_id").agg(F.array_sort(F.collect_list(F.struct("row_no", "fs", y.alias("y")))).alias("s"))
-    out = one.select("doc_id", "table_id", F.size("s").alias("n"), F.transform("s", lambda x: F.size(x["fs"])).alias("sizes"), F.flatten(F.transform("s", lambda x: x["fs"]["id"])).alias("ids"), F.flatten(F.transform("s", lambda x: x["fs"]["value"])).alias("vals"), F.col("s.y").alias("y"))
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = pa.array(sent.value, pa.string())
+        for b in batches:
+            lists = b.column(4)
+            lists = lists.cast(pa.list_(lists.type.value_type)) if not pa.types.is_list(lists.type) else lists
+            flat, sizes = lists.flatten(), pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)
+            ids = pc.index_in(flat.field("name"), value_set=names)
+            known = ids.is_valid().to_numpy(zero_copy_only=False)
+            ends = np.concatenate([[0], np.cumsum(known)])[np.concatenate([[0], np.cumsum(sizes)])]
+            offsets = pa.array(ends.astype(np.int32))
+            parts = [pa.ListArray.from_arrays(offsets, x.filter(pa.array(known))) for x in (ids.cast(pa.int32()), flat.field("value"))]
+            yield pa.RecordBatch.from_arrays([*b.columns[:4], *parts], names=["doc_id", "table_id", "row_no", "y", "ids", "vals"])
+
+    return feats.select("doc_id", "table_id", "row_no", y.alias("y"), "feats").mapInArrow(run, "doc_id long, table_id long, row_no int, y int, ids array<int>, vals array<double>")
+
+
+def sequences(feats: DataFrame, vocab: dict[str, int], labels: list[str], folds: DataFrame | None = None) -> DataFrame:
+    """(doc_id, table_id, n, sizes, ids, vals, y, fold) of feature rows (doc_id, table_id, row_no, label, feats); one exchange, by table."""
+    one = numbered(feats, vocab, labels).groupBy("doc_id", "table_id").agg(F.array_sort(F.collect_list(F.struct("row_no", "ids", "vals", "y"))).alias("s"))
+    out = one.select("doc_id", "table_id", F.size("s").alias("n"), F.transform("s", lambda x: F.size(x["ids"])).alias("sizes"), F.flatten("s.ids").alias("ids"), F.flatten("s.vals").alias("vals"), F.col("s.y").alias("y"))
     return out.join(small(folds, "fold-of"), "doc_id") if folds is not None else out.withColumn("fold", F.lit(-1))
 
 
@@ -124,38 +150,48 @@ def _groups(batch: pa.RecordBatch):
         yield np.flatnonzero(n == size), int(size)
 
 
-def _emissions(batch: pa.RecordBatch, w: np.ndarray):
-    """Per row the summed weights; w (features + 1, labels). Also the flat parts, to add gradients back."""
-    sizes = np.concatenate([np.array(x, np.int64) for x in batch.column("sizes").to_pylist()])
-    ids = np.concatenate([np.array(x, np.int64) for x in batch.column("ids").to_pylist()])
-    vals = np.concatenate([np.array(x, float) for x in batch.column("vals").to_pylist()])
-    row = np.repeat(np.arange(len(sizes)), sizes)
-    e = np.tile(w[-1], (len(sizes), 1))
-    np.add.at(e, row, w[ids] * vals[:, None])
-    return e, row, ids, vals
+def _flat(batch: pa.RecordBatch, name: str) -> np.ndarray:
+    return batch.column(name).flatten().to_numpy(zero_copy_only=False)
+
+
+def _parts(batch: pa.RecordBatch):
+    """Sizes of the rows, and ids and values of their features, one after another."""
+    return _flat(batch, "sizes").astype(np.int64), _flat(batch, "ids").astype(np.int64), _flat(batch, "vals")
+
 
+def _emissions(parts, w: np.ndarray) -> np.ndarray:
+    """Per row the summed weights of its features; w is (features + 1, labels), its last row counts for every row."""
+    sizes, ids, vals = parts
+    e = np.repeat(w[-1:], len(sizes), 0)
+    some = sizes > 0
+    if some.any():
+        e[some] += np.add.reduceat(w[ids] * vals[:, None].astype(w.dtype), (np.cumsum(sizes) - sizes)[some], 0)
+    return e
 
-def _partials(k_feats: int, k: int, theta: np.ndarray, active: list[int]):
+
+def _partials(k_feats: int, k: int, sent, active: list[int]):
+    """Loss and gradient of a task's tables for each fold in ``active``; ``sent`` holds the weights (a broadcast)."""
     size = (k_feats + 1) * k
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        theta = sent.value
         loss, grad = np.zeros(len(active)), np.zeros((len(active), theta.shape[1]))
         for b in batches:
             if not b.num_rows:
                 continue
-            fold, ys = np.array(b.column("fold")), b.column("y").to_pylist()
+            fold, ys, parts = np.array(b.column("fold")), _flat(b, "y").astype(np.int64), _parts(b)
             offs = np.concatenate([[0], np.cumsum(np.array(b.column("n")))])
+            row = np.repeat(np.arange(len(parts[0])), parts[0])
             for a, f in enumerate(active):
                 w, trans, start, end = unpack(theta[a], k_feats, k)
-                e, row, ids, vals = _emissions(b, w)
+                e = _emissions(parts, w)
                 d = np.zeros_like(e)
                 for at, n in _groups(b):
                     at = at[fold[at] != f] if f >= 0 else at
                     if not len(at):
                         continue
                     pos = offs[at][:, None] + np.arange(n)
-                    y = np.array([ys[i] for i in at])
-                    ee = e[pos]
+                    y, ee = ys[pos], e[pos]
                     z, marg, pair = forward_backward(ee, trans, start, end)
                     gold = np.take_along_axis(ee, y[:, :, None], 2).sum((1, 2)) + start[y[:, 0]] + end[y[:, -1]] + trans[y[:, :-1], y[:, 1:]].sum(1)
                     loss[a] += (z - gold).sum()
@@ -163,21 +199,29 @@ def _partials(k_feats: int, k: int, theta: np.ndarray, active: list[int]):
                     np.subtract.at(gs, y[:, 0], 1)
                     np.subtract.at(ge, y[:, -1], 1)
                     np.subtract.at(pair, (y[:, :-1].ravel(), y[:, 1:].ravel()), 1)
-                    rest = marg.copy()
-                    np.subtract.at(rest, (np.arange(len(at))[:, None], np.arange(n), y), 1)
-                    d[pos] += rest
+                    np.put_along_axis(marg, y[:, :, None], np.take_along_axis(marg, y[:, :, None], 2) - 1, 2)
+                    d[pos] += marg
                     grad[a, size : size + k * k] += pair.ravel()
                     grad[a, size + k * k : size + k * k + k] += gs
                     grad[a, size + k * k + k :] += ge
-                gw = np.zeros((k_feats + 1, k))
-                np.add.at(gw, ids, d[row] * vals[:, None])
-                gw[-1] = d.sum(0)
+                gw = np.stack([np.bincount(parts[1], d[row, j] * parts[2], k_feats + 1) for j in range(k)], 1)
+                gw[-1] += d.sum(0)
                 grad[a, :size] += gw.ravel()
-        yield pa.RecordBatch.from_arrays([pa.array([loss.tobytes()]), pa.array([grad.tobytes()])], names=["loss", "grad"])
+        yield pa.RecordBatch.from_arrays([pa.array(range(len(active)), pa.int32()), pa.array(loss), pa.array([g.tobytes() for g in grad], pa.binary())], names=["a", "loss", "grad"])
 
     return run
 
 
+def _summed(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """One row for each fold from those of all tasks."""
+    total: dict[int, list] = {}
+    for b in batches:
+        for a, loss, grad in zip(*(b.column(i).to_pylist() for i in range(3))):
+            at = total.setdefault(a, [0.0, 0.0])
+            at[0], at[1] = at[0] + loss, at[1] + np.frombuffer(grad)
+    yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([t[0] for t in total.values()], pa.float64()), pa.array([t[1].tobytes() for t in total.values()], pa.binary())], names=["a", "loss", "grad"])
+
+
 def unpack(theta: np.ndarray, k_feats: int, k: int):
     size = (k_feats + 1) * k
     return theta[:size].reshape(k_feats + 1, k), theta[size : size + k * k].reshape(k, k), theta[size + k * k : size + k * k + k], theta[size + k * k + k :]
@@ -230,19 +274,21 @@ def lbfgs(fun, x: np.ndarray, memory: int = 10, max_iter: int = 60, tol: float =
     return x, f, its
 
 
-def fit(seqs: DataFrame, vocab: dict[str, int], labels: list[str], *, l2: float = 1.0, memory: int = 10, max_iter: int = 60, tol: float = 1e-4, folds: list[int] | None = None, tasks: int = 32) -> list[CrfModel]:
+def fit(seqs: DataFrame, vocab: dict[str, int], labels: list[str], *, l2: float = 1.0, memory: int = 10, max_iter: int = 60, tol: float = 1e-4, folds: list[int] | None = None) -> list[CrfModel]:
     """A model for each fold in ``folds`` (trained on the other folds), or one trained on everything."""
     folds = folds if folds is not None else [-1]
     kf, k = len(vocab), len(labels)
-    data = materialise(seqs.coalesce(tasks), "crf-sequences")
-    p = (kf + 1) * k + k * k + 2 * k
+    data = materialise(seqs, "crf-sequences")
+    sc, p = seqs.sparkSession.sparkContext, (kf + 1) * k + k * k + 2 * k
+    schema = "a int, loss double, grad binary"
 
     def fun(x, rows):
         loss, grad = np.zeros(len(x)), np.zeros_like(x)
-        active = [folds[i] for i in rows]
-        for r in data.mapInArrow(_partials(kf, k, x[rows], active), "loss binary, grad binary").collect():
-            loss[rows] += np.frombuffer(r[0])
-            grad[rows] += np.frombuffer(r[1]).reshape(len(rows), p)
+        sent = sc.broadcast(x[rows])
+        parts = data.mapInArrow(_partials(kf, k, sent, [folds[i] for i in rows]), schema)
+        for a, value, g in parts.repartition(len(rows), "a").mapInArrow(_summed, schema).collect():
+            loss[rows[a]], grad[rows[a]] = value, np.frombuffer(g)
+        sent.destroy()
         loss[rows] += l2 / 2 * (x[rows] ** 2).sum(1)
         grad[rows] += l2 * x[rows]
         return loss, grad
@@ -251,33 +297,77 @@ def fit(seqs: DataFrame, vocab: dict[str, int], labels: list[str], *, l2: float
     return [CrfModel(labels, vocab, *unpack(x[i], kf, k), int(its[i]), float(f[i])) for i in range(len(folds))]
 
 
+def _weighed(seqs: DataFrame, models: dict[int, CrfModel], give, schema: str) -> DataFrame:
+    """``give(batch, model's parts)`` for the tables of each fold in a batch, by the fold's model, or model -1; no shuffle."""
+    sent = seqs.sparkSession.sparkContext.broadcast({f: (m.integers(), m.labels, (m.weights, m.trans, m.start, m.end)) for f, m in models.items()})
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            fold = np.array(b.column("fold"))
+            for f, model in sent.value.items():
+                part = b if f < 0 else b.filter(pa.array(fold == f))
+                if part.num_rows:
+                    yield give(part, model)
+
+    return seqs.mapInArrow(run, schema)
+
+
 def decode(seqs: DataFrame, models: dict[int, CrfModel]) -> DataFrame:
     """(doc_id, table_id, fold, labels, mean_logprob) by the fold's model, or model -1; no shuffle."""
-    packed = {f: (m.integers(), m.labels, (m.weights, m.trans, m.start, m.end)) for f, m in models.items()}
+
+    def give(b, model):
+        ints, labels, reals = model
+        parts, out, score = _parts(b), [None] * b.num_rows, np.zeros(b.num_rows)
+        offs = np.concatenate([[0], np.cumsum(np.array(b.column("n")))])
+        real, whole = _emissions(parts, reals[0]), np.rint(_emissions(parts, ints[0].astype(float))).astype(np.int64)
+        _, trans, start, end = reals
+        for at, n in _groups(b):
+            pos = offs[at][:, None] + np.arange(n)
+            path, _ = viterbi(whole[pos], *ints[1:])
+            z = log_partition(real[pos], trans, start, end)
+            gold = np.take_along_axis(real[pos], path[:, :, None], 2).sum((1, 2)) + start[path[:, 0]] + end[path[:, -1]] + trans[path[:, :-1], path[:, 1:]].sum(1)
+            for i, j in enumerate(at):
+                out[j], score[j] = [labels[y] for y in path[i]], (gold[i] - z[i]) / n
+        return pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("table_id"), b.column("fold"), pa.array(out, pa.list_(pa.string())), pa.array(score)], names=["doc_id", "table_id", "fold", "labels", "mean_logprob"])
+
+    return _weighed(seqs, models, give, "doc_id long, table_id long, fold int, labels array<string>, mean_logprob double")
+
+
+def marginals(seqs: DataFrame, models: dict[int, CrfModel]) -> DataFrame:
+    """(table_id, fold, log_z, row_no, p): log of the partition function of each table and the labels' probabilities of each row."""
+
+    def give(b, model):
+        _, _, reals = model
+        parts, offs = _parts(b), np.concatenate([[0], np.cumsum(np.array(b.column("n")))])
+        e = _emissions(parts, reals[0])
+        table, p, log_z = np.repeat(np.arange(b.num_rows), np.diff(offs)), np.zeros_like(e), np.zeros(len(e))
+        for at, n in _groups(b):
+            pos = offs[at][:, None] + np.arange(n)
+            z, marg, _ = forward_backward(e[pos], *reals[1:])
+            p[pos], log_z[pos] = marg, z[:, None]
+        place = np.arange(len(e)) - offs[table]
+        return pa.RecordBatch.from_arrays([b.column("table_id").take(pa.array(table)), b.column("fold").take(pa.array(table)), pa.array(log_z), pa.array(place.astype(np.int32)), pa.array(p.tolist(), pa.list_(pa.float64()))], names=["table_id", "fold", "log_z", "row_no", "p"])
+
+    return _weighed(seqs, models, give, "table_id long, fold int, log_z double, row_no int, p array<double>")
+
+
+def emissions(feats: DataFrame, model: CrfModel) -> DataFrame:
+    """(table_id, row_no, e) in the model's fixed-point units, row by row and without an exchange: input of ``decode_blocks`` for tables of any length."""
+    sent = feats.sparkSession.sparkContext.broadcast(model.integers()[0].astype(float))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            if not b.num_rows:
-                continue
-            fold, out, score = np.array(b.column("fold")), [None] * b.num_rows, np.zeros(b.num_rows)
-            offs = np.concatenate([[0], np.cumsum(np.array(b.column("n")))])
-            for f, (ints, labels, reals) in packed.items():
-                real = _emissions(b, reals[0])[0]
-                whole = _emissions(b, ints[0].astype(float))[0].astype(np.int64)
-                for at, n in _groups(b):
-                    at = at[fold[at] == f] if f >= 0 else at
-                    if not len(at):
-                        continue
-                    pos = offs[at][:, None] + np.arange(n)
-                    path, _ = viterbi(whole[pos], *ints[1:])
-                    z, _, _ = forward_backward(real[pos], *reals[1:])
-                    _, trans, start, end = reals
-                    gold = np.take_along_axis(real[pos], path[:, :, None], 2).sum((1, 2)) + start[path[:, 0]] + end[path[:, -1]] + trans[path[:, :-1], path[:, 1:]].sum(1)
-                    for i, j in enumerate(at):
-                        out[j], score[j] = [labels[y] for y in path[i]], (gold[i] - z[i]) / n
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("table_id"), b.column("fold"), pa.array(out, pa.list_(pa.string())), pa.array(score)], names=["doc_id", "table_id", "fold", "labels", "mean_logprob"])
-
-    return seqs.mapInArrow(run, "doc_id long, table_id long, fold int, labels array<string>, mean_logprob double")
+            sizes = pc.list_value_length(b.column("ids")).to_numpy(zero_copy_only=False).astype(np.int64)
+            e = _emissions((sizes, _flat(b, "ids").astype(np.int64), _flat(b, "vals")), sent.value)
+            yield pa.RecordBatch.from_arrays([b.column("table_id"), b.column("row_no"), pa.array(np.rint(e).astype(np.int64).tolist(), pa.list_(pa.int64()))], names=["table_id", "row_no", "e"])
+
+    return numbered(feats, model.vocab, model.labels).mapInArrow(run, "table_id long, row_no int, e array<bigint>")
+
+
+def decode_tall(feats: DataFrame, model: CrfModel, block: int = 4096) -> DataFrame:
+    """(table_id, row_no, assigned) by the block decoder: no task holds more than a block of a table."""
+    ints = model.integers()
+    return decode_blocks(emissions(feats, model), *ints[1:], model.labels, block)
 
 
 def native_path(emissions: Column, trans: list[list[int]], start: list[int], end: list[int], labels: list[str]) -> Column:

@@ -41,7 +41,7 @@ def crf_predictions(rows: DataFrame, scheme: str, k: int = 10, max_iter: int = 1
     train = feats.where(in_sample())
     vocab = crf.vocabulary(train, 2)
     folds = list(range(k))
-    models = crf.fit(materialise(crf.sequences(train, vocab, LABELS, parts), "sequences"), vocab, LABELS, folds=folds, max_iter=max_iter, tasks=8)
+    models = crf.fit(materialise(crf.sequences(train, vocab, LABELS, parts), "sequences"), vocab, LABELS, folds=folds, max_iter=max_iter)
     seqs = crf.sequences(feats, vocab, LABELS, parts)
     both = crf.decode(seqs, dict(zip(folds, models))).select("table_id", F.posexplode("labels").alias("row_no", "assigned"))
     truth = feats.select("table_id", "row_no", F.col("label").alias("truth"))
@@ -122,7 +122,7 @@ def transfer(spark, d) -> DataFrame:
     stats = C.length_stats(cells, None)
     feats = [C.features(C.counts(x, stats), "logbin") for x in (cells, other)]
     vocab = crf.vocabulary(feats[0], 2)
-    model = crf.fit(crf.sequences(feats[0], vocab, LABELS), vocab, LABELS, max_iter=30, tasks=8)[0]
+    model = crf.fit(crf.sequences(feats[0], vocab, LABELS), vocab, LABELS, max_iter=30)[0]
     seqs = crf.sequences(feats[1], vocab, LABELS)
     both = crf.decode(seqs, {-1: model}).select("table_id", F.posexplode("labels").alias("row_no", "assigned"))
     return both.join(feats[1].select("table_id", "row_no", F.col("label").alias("truth")), ["table_id", "row_no"]).select("row_no", "truth", "assigned")

@@ -129,7 +129,7 @@ def relational_filter(s, d) -> DataFrame:
     truth = f.groupBy("table_id", "__a").agg((F.bool_or(F.col("label") == "D") & F.bool_or(F.col("label") == "H")).alias("truth"))
     train = f.where("__a").join(truth.where("truth").select("table_id"), "table_id", "left_semi")
     vocab = crf.vocabulary(train, 2)
-    model = crf.fit(crf.sequences(train, vocab, S.LABELS), vocab, S.LABELS, max_iter=15, tasks=8)[0]
+    model = crf.fit(crf.sequences(train, vocab, S.LABELS), vocab, S.LABELS, max_iter=15)[0]
     scored = crf.decode(crf.sequences(f, vocab, S.LABELS), {-1: model}).join(truth, "table_id")
     cut = L.score_threshold(scored.where("__a"))
     kept = L.relational(F.array_join("labels", "")) & (F.col("mean_logprob") >= F.lit(cut))

@@ -96,8 +96,8 @@ def test_crf_gradient(spark):
     k, p = 2, (len(vocab) + 1) * 2 + 4 + 4
 
     def fun(x):
-        r = seqs.mapInArrow(crf._partials(len(vocab), k, x[None], [-1]), "loss binary, grad binary").first()
-        return np.frombuffer(r[0])[0], np.frombuffer(r[1])
+        r = seqs.mapInArrow(crf._partials(len(vocab), k, spark.sparkContext.broadcast(x[None]), [-1]), "a int, loss double, grad binary").first()
+        return r[1], np.frombuffer(r[2])
 
     x = np.random.default_rng(0).normal(size=p)
     _, g = fun(x)
