@@ -146,6 +146,25 @@ def confusion(pred: DataFrame) -> DataFrame:
     return pred.cube("truth", "assigned").agg(F.count("*").alias("n"))
 
 
+def confusion_shares(pred: DataFrame) -> DataFrame:
+    """The confusion matrix with margins (nulls mark sums) and its shares of all rows in %."""
+    n = confusion(pred)
+    total = n.where("truth is null and assigned is null").select(F.col("n").alias("__total"))
+    return n.crossJoin(F.broadcast(total)).select("truth", "assigned", "n", F.round(F.col("n") * 100.0 / F.col("__total"), 4).alias("percent"))
+
+
+def fold_means(pred: DataFrame) -> DataFrame:
+    """Rows, tables, row and whole-table accuracy of each fold, and (fold -1) sums and plain means over the folds."""
+    wrong = F.col("truth") != F.col("assigned")
+    hd = wrong & (F.col("truth").isin("H", "D") | F.col("assigned").isin("H", "D"))
+    t = pred.groupBy("fold", "table_id").agg(F.count("*").alias("rows"), F.sum((~wrong).cast("long")).alias("right"), F.bool_or(wrong).alias("bad"), F.bool_or(hd).alias("bad_hd"))
+    share = lambda c: F.avg((~F.col(c)).cast("double"))
+    by = t.groupBy("fold").agg(F.sum("rows").alias("rows"), F.count("*").alias("tables"), (F.sum("right") / F.sum("rows")).alias("row_accuracy"), share("bad").alias("table_accuracy"), share("bad_hd").alias("table_accuracy_hd"))
+    names = ["row_accuracy", "table_accuracy", "table_accuracy_hd"]
+    mean = by.agg(F.lit(-1).alias("fold"), F.sum("rows").alias("rows"), F.sum("tables").alias("tables"), *[F.avg(n).alias(n) for n in names])
+    return by.unionByName(mean).select("fold", "rows", "tables", *[F.round(n, 6).alias(n) for n in names])
+
+
 def top_confusions(pred: DataFrame, k: int = 10) -> DataFrame:
     return pred.where("truth <> assigned").groupBy("truth", "assigned").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "truth", "assigned").limit(k)
 
@@ -184,10 +203,27 @@ def build_schema(cells: DataFrame, kind: Column) -> DataFrame:
 
 
 def merged_fill(cells: DataFrame) -> DataFrame:
-    """Cells of header and data rows with the text of the merged cell that covers them."""
-    w = W.partitionBy("table_id", "row_no").orderBy("col_no").rowsBetween(W.unboundedPreceding, 0)
-    filled = F.when(F.col("label").isin("H", "D") & (F.col("colspan") > 1), F.last(F.when(F.col("text") != "", F.col("text")), ignorenulls=True).over(w)).otherwise(F.col("text"))
-    return cells.withColumn("filled", filled)
+    """Cells of header and data rows with the text of the merged cell that covers them, across columns and rows.
+
+    A merged cell is known by its anchor: ``is_anchor`` where the reader gives it, else its spans laid out from the
+    first cell that no earlier one covers. An empty anchor leaves its cells empty.
+    """
+    base = cells.select("*", (F.col("rowspan") if "rowspan" in cells.columns else F.lit(1)).alias("__rows"))
+    wide = base.where((F.col("colspan") > 1) | (F.col("__rows") > 1))
+    if "is_anchor" in cells.columns:
+        anchors = wide.where("is_anchor")
+    else:
+        # covered cells repeat their anchor's spans: within a run of equal spans an anchor stands at every colspan-th place
+        w = W.partitionBy("table_id", "row_no").orderBy("col_no")
+        fresh = F.coalesce((F.lag("colspan").over(w) != F.col("colspan")) | (F.lag("col_no").over(w) != F.col("col_no") - 1), F.lit(True))
+        run = F.sum(fresh.cast("int")).over(w)
+        numbered = wide.withColumn("__run", run)
+        place = F.row_number().over(W.partitionBy("table_id", "row_no", "__run").orderBy("col_no")) - 1
+        anchors = numbered.withColumn("__place", place).where(F.col("__place") % F.col("colspan") == 0)
+    over = F.explode(F.flatten(F.transform(F.sequence(F.lit(0), F.col("__rows") - 1), lambda i: F.transform(F.sequence(F.lit(0), F.col("colspan") - 1), lambda j: F.struct((F.col("row_no") + i).cast("int").alias("row_no"), (F.col("col_no") + j).cast("int").alias("col_no"), F.col("text").alias("__text")))))).alias("e")
+    covered = anchors.select("table_id", over).select("table_id", "e.*").groupBy("table_id", "row_no", "col_no").agg(F.max("__text").alias("__text"))
+    filled = F.when(F.col("label").isin("H", "D"), F.coalesce("__text", "text")).otherwise(F.col("text"))
+    return cells.join(covered, ["table_id", "row_no", "col_no"], "left").withColumn("filled", filled).drop("__text")
 
 
 def assign_folds(docs: DataFrame, k: int = 10, key: str = "doc_id") -> DataFrame:

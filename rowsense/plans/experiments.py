@@ -9,7 +9,7 @@ from ..common import materialise, small
 from ..common import table as T
 from ..functions import cells as C
 from ..model import LABELS
-from ..operators import crf, header
+from ..operators import crf, header, label
 from ..operators import labels as L
 from ..sources import html
 from ..sources import rendered as R
@@ -43,9 +43,13 @@ def crf_predictions(rows: DataFrame, scheme: str, k: int = 10, max_iter: int = 1
     folds = list(range(k))
     models = crf.fit(materialise(crf.sequences(train, vocab, LABELS, parts), "sequences"), vocab, LABELS, folds=folds, max_iter=max_iter)
     seqs = crf.sequences(feats, vocab, LABELS, parts)
-    both = crf.decode(seqs, dict(zip(folds, models))).select("table_id", F.posexplode("labels").alias("row_no", "assigned"))
-    truth = feats.select("table_id", "row_no", F.col("label").alias("truth"))
-    return both.join(truth, ["table_id", "row_no"])
+    return truths(crf.decode(seqs, dict(zip(folds, models))), feats)
+
+
+def truths(decoded: DataFrame, feats: DataFrame) -> DataFrame:
+    """(table_id, row_no, fold, assigned, truth) of decoded tables."""
+    both = decoded.select("table_id", "fold", F.posexplode("labels").alias("row_no", "assigned"))
+    return both.join(feats.select("table_id", "row_no", F.col("label").alias("truth")), ["table_id", "row_no"])
 
 
 def bayes_predictions(rows: DataFrame, k: int = 10, alpha: float = 1.0) -> DataFrame:
@@ -107,25 +111,77 @@ def method_comparison(spark, d) -> DataFrame:
 
 
 def encoding_ablation(spark, d) -> DataFrame:
-    """The same field with each of the four encodings."""
+    """The same field with each of the four encodings: precision, recall and F1 of each class, change of F1 against the linear encoding, and accuracies."""
     rows = counted(annotated(spark, d))
     out = None
-    for scheme in ("logbin", "linear", "threshold", "direct"):
-        m = measured(crf_predictions(rows, scheme), scheme)
+    for scheme in ("linear", "logbin", "threshold", "direct"):
+        pred = materialise(crf_predictions(rows, scheme), f"predicted-{scheme}")
+        m = L.prf(pred).crossJoin(F.broadcast(measured(pred, scheme)))  # classes x one row
         out = m if out is None else out.unionByName(m)
-    return out
+    out = materialise(out, "ablation")
+    base = out.where("method = 'linear'").select("cls", F.col("f1").alias("f_linear"))
+    return out.join(F.broadcast(base), "cls", "left").select("method", "cls", "truths", "given", "right", "p", "r", "f1", F.round(F.col("f1") - F.col("f_linear"), 6).alias("delta_f"), "row_accuracy", "table_accuracy", "table_accuracy_hd")
+
+
+def fold_summary(spark, d) -> DataFrame:
+    """Row accuracy and accuracy of whole tables of each fold, and their means over the folds (fold -1), for the logarithmic encoding."""
+    cells = annotated(spark, d)
+    pred = materialise(crf_predictions(counted(cells), "logbin"), "predicted-folds")
+    return L.fold_means(pred)
+
+
+def confusion_sheets(spark, d) -> DataFrame:
+    """Confusion of the field's labels on sheets, counts and shares in % with sums."""
+    return L.confusion_shares(crf_predictions(counted(annotated(spark, d)), "logbin"))
 
 
 def transfer(spark, d) -> DataFrame:
     """Train on the sheets, apply unchanged to the census table."""
     cells, other = annotated(spark, d).where(in_sample()), R.census_cells(spark, d)
     stats = C.length_stats(cells, None)
-    feats = [C.features(C.counts(x, stats), "logbin") for x in (cells, other)]
-    vocab = crf.vocabulary(feats[0], 2)
-    model = crf.fit(crf.sequences(feats[0], vocab, LABELS), vocab, LABELS, max_iter=30)[0]
-    seqs = crf.sequences(feats[1], vocab, LABELS)
-    both = crf.decode(seqs, {-1: model}).select("table_id", F.posexplode("labels").alias("row_no", "assigned"))
-    return both.join(feats[1].select("table_id", "row_no", F.col("label").alias("truth")), ["table_id", "row_no"]).select("row_no", "truth", "assigned")
+    model = label.train(cells, max_iter=30)
+    found = label.label(other, model).select("table_id", F.posexplode("labels").alias("row_no", "assigned"))
+    truth = other.where("col_no = 0").select("table_id", "row_no", F.col("label").alias("truth"))
+    return found.join(truth, ["table_id", "row_no"]).select("row_no", "truth", "assigned")
+
+
+def html_standard(spark, d, css: str = "external") -> DataFrame:
+    """Cells of the HTML tables in the common form, with the labels of the sheets they were made from."""
+    cells = html.as_cells(html_cells(spark, d, css), per_page=8)
+    truth = R.sheet_cells(spark, d).select("table_id", "row_no", "doc_id", "label").distinct()
+    return cells.drop("doc_id", "label").join(truth, ["table_id", "row_no"])
+
+
+def label_html(spark, d) -> DataFrame:
+    """Tables read from pages, labelled by a field that was fitted to annotated sheets: rows that are right, by class."""
+    model = label.train(annotated(spark, d).where(in_sample()))
+    cells = materialise(html_standard(spark, d), "html-cells")
+    found = label.label(cells.drop("label"), model).select("table_id", F.posexplode("labels").alias("row_no", "assigned"))
+    truth = cells.where("col_no = 0").select("table_id", "row_no", F.col("label").alias("truth"))
+    return L.prf(found.join(truth, ["table_id", "row_no"]))
+
+
+def crossval_html(spark, d) -> DataFrame:
+    """Ten folds on the HTML tables alone: accuracies of each fold and their means (fold -1)."""
+    cells = materialise(html_standard(spark, d), "html-cells")
+    return L.fold_means(crf_predictions(counted(cells), "logbin"))
+
+
+def style_accuracy(spark, d) -> DataFrame:
+    """Row accuracy and whole-table accuracy with each level of style that the reader resolves."""
+    out = None
+    for css in ("none", "inline", "embedded", "external"):
+        cells = materialise(html_standard(spark, d, css), f"html-{css}")
+        m = measured(materialise(crf_predictions(counted(cells), "logbin"), f"predicted-{css}"), css)
+        out = m if out is None else out.unionByName(m)
+    return out
+
+
+def label_tall(spark, d) -> DataFrame:
+    """One table of all order lines under one header, labelled by the block decoder."""
+    model = label.train(annotated(spark, d).where(in_sample()))
+    cells = R.run(spark, d, R.SKEW_CELLS)
+    return label.label_tall(cells, model).groupBy("assigned").agg(F.count("*").alias("n"))
 
 
 def html_cells(spark, d, css: str = "external") -> DataFrame:
@@ -151,7 +207,7 @@ def raw_page_tables(spark, d) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"method_comparison": method_comparison, "encoding_ablation": encoding_ablation, "transfer_census": transfer, "html_roundtrip": html_roundtrip, "html_style_levels": style_levels, "html_raw_pages": raw_page_tables}
+    return {"method_comparison": method_comparison, "encoding_ablation": encoding_ablation, "transfer_census": transfer, "fold_summary": fold_summary, "confusion_sheets": confusion_sheets, "label_html": label_html, "crossval_html": crossval_html, "style_accuracy": style_accuracy, "label_tall": label_tall, "html_roundtrip": html_roundtrip, "html_style_levels": style_levels, "html_raw_pages": raw_page_tables}
 
 
 def oracle_sql() -> dict:

@@ -116,6 +116,19 @@ select p_brand, p_type, cast(1 + 4 * (extract(year from l_shipdate) - 1995) + ex
 from lineitem join part on p_partkey = l_partkey where extract(year from l_shipdate) between 1995 and 2001 group by 1, 2, 3
 """
 
+#: One tall table: a header over all order lines, numbered by range of key so that no task counts them all.
+SKEW_CELLS = """
+with l as (select l_orderkey, l_partkey, cast(l_quantity as bigint) as q, cast(l_extendedprice as decimal(12,2)) as p from lineitem),
+n as (select l_orderkey, count(*) as c from l group by l_orderkey),
+s as (select l_orderkey, 1 + coalesce(sum(c) over (partition by k order by l_orderkey rows between unbounded preceding and 1 preceding), 0) + base as first_row
+      from (select n.*, floor(l_orderkey / 4096) as k from n) n join (select k as kk, coalesce(sum(c) over (order by k rows between unbounded preceding and 1 preceding), 0) as base from (select floor(l_orderkey / 4096) as k, sum(c) as c from n group by 1)) b on b.kk = n.k),
+d as (select cast(first_row + row_number() over (partition by l.l_orderkey order by l_partkey, q, p) - 1 as int) as row_no, l.* from l join s on s.l_orderkey = l.l_orderkey),
+t as (select 0 as row_no, 'H' as label, 'Order' as c0, 'Part' as c1, 'Quantity' as c2, 'Price' as c3 union all select row_no, 'D', cast(l_orderkey as string), cast(l_partkey as string), cast(q as string), cast(p as string) from d)
+select cast(0 as bigint) as doc_id, cast(-2 as bigint) as table_id, row_no, cast(col_no as int) as col_no, label, case col_no when 0 then c0 when 1 then c1 when 2 then c2 else c3 end as text,
+  label = 'H' as bold, case when label = 'H' then 'center' else 'right' end as align, 'arial' as font
+from t cross join (select 0 as col_no union all select 1 union all select 2 union all select 3) x
+"""
+
 #: Conversation turns as labelled sequences.
 TURNS = "select conv_id, cast(turn as int) as turn, upper(substr(role, 1, 1)) as label, text from conversations"
 
