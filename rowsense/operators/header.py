@@ -30,13 +30,23 @@ def row_features(cells: DataFrame) -> DataFrame:
     )
 
 
-def fit(rows: DataFrame, labels: str = "all") -> RuleList:
-    """Rules from annotated rows (a small collection by nature); with ``labels='hd'`` only headers are told apart."""
-    got = rows.select("label", *FEATURES).collect()
-    y = np.array([r[0] if labels == "all" or r[0] == "H" else "D" for r in got], dtype=object)
-    x = np.array([list(r[1:]) for r in got], float).reshape(len(got), len(FEATURES))
-    order = np.lexsort(x.T)
-    return learn(x[order], y[order], FEATURES, default="D")
+def fit(rows: DataFrame, labels: str = "all", bins: int = 32) -> RuleList:
+    """Rules from annotated rows; with ``labels='hd'`` only headers are told apart.
+
+    Features are rounded up to their quantiles, at most ``bins`` values each, and equal rows are one row with a
+    weight, so the driver gets distinct shapes of rows, not rows.
+    """
+    y = F.col("label") if labels == "all" else F.when(F.col("label") == "H", "H").otherwise("D")
+    grid = [k / bins for k in range(1, bins + 1)]
+    found = rows.agg(*[F.percentile_approx(n, grid, 10_000).alias(n) for n in FEATURES]).first()
+    if found is None or found[0] is None:
+        return learn(np.zeros((0, len(FEATURES))), np.array([], dtype=object), FEATURES, default="D")
+    cut = lambda n: F.element_at(F.filter(F.array(*[F.lit(float(v)) for v in sorted(set(found[n]))]), lambda v: v >= F.least(F.col(n), F.lit(float(found[n][-1])))), 1)
+    got = rows.select(y.alias("y"), *[cut(n).alias(n) for n in FEATURES]).groupBy("y", *FEATURES).agg(F.count("*").alias("w")).collect()
+    names = np.array([r[0] for r in got], dtype=object)
+    x = np.array([list(r[1:-1]) for r in got], float).reshape(len(got), len(FEATURES))
+    order = np.lexsort((names.astype(str), *x.T))
+    return learn(x[order], names[order], FEATURES, weight=np.array([r[-1] for r in got], float)[order], default="D")
 
 
 def predict(rows: DataFrame, rules: RuleList) -> DataFrame:

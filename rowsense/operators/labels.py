@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -79,35 +80,81 @@ def argmax(scores: DataFrame, key: list[str], labels: list[str]) -> DataFrame:
     return scores.groupBy(*key).agg(F.max_by("label", F.struct("score", -at)).alias("assigned"))
 
 
-def automaton_path(scores: list[dict[str, float]], moves=MOVES, emits=EMITS, accept: str = ACCEPT, labels: list[str] = LABELS, start: str = "") -> tuple[str, bool]:
-    """Labels of highest total score that some accepted walk emits; without one, each row's best label and False."""
-    state: dict[str, tuple[float, str]] = {start or "S": (0.0, "")}
-    for row in scores:
-        nxt: dict[str, tuple[float, str]] = {}
-        for s, (total, path) in state.items():
-            for t in moves[s]:
-                for lab in emits[t]:
-                    got = (total + row.get(lab, float("-inf")), path + lab)
-                    if t not in nxt or got[0] > nxt[t][0]:
-                        nxt[t] = got
-        state = nxt
-    done = [v for t, v in state.items() if t in accept and v[0] > float("-inf")]
-    if done and scores:
-        return max(done, key=lambda v: (v[0], v[1]))[1], True
-    return "".join(max(labels, key=lambda x: (r.get(x, float("-inf")), -labels.index(x))) for r in scores), False
-
-
-def automaton_decode(scores: DataFrame, table: str = "table_id", order: str = "row_no", moves=MOVES, emits=EMITS, accept: str = ACCEPT, labels: list[str] = LABELS, start: str = "") -> DataFrame:
-    """(table, labels, adheres) of row scores (table, order, label, score), a table at a time in Arrow."""
-    one = scores.groupBy(table, order).agg(F.map_from_entries(F.collect_list(F.struct("label", F.col("score").cast("double")))).alias("m"))
-    nested = one.groupBy(table).agg(F.transform(F.array_sort(F.collect_list(F.struct(order, F.map_entries("m").alias("e")))), lambda s: s["e"]).alias("rows"))
+def pattern_automaton(patterns: list[str] = PATTERNS) -> tuple[dict, dict, list]:
+    """(moves, emits, accepting states) of the walks through any of the patterns; each letter stands for a run, a starred block comes once or more."""
+    moves, emits, accept = {"S": []}, {}, []
+    for k, pattern in enumerate(patterns):
+        flat = pattern.replace("*", "").replace("(", "").replace(")", "")
+        names = [f"{k}.{i}" for i in range(len(flat))]
+        moves["S"].append(names[0])
+        for i, (name, letter) in enumerate(zip(names, flat)):
+            emits[name] = letter
+            moves[name] = [name, *names[i + 1 : i + 2]]
+        if "(" in pattern:
+            first = pattern.index("(")
+            moves[names[pattern.index(")") - 2]].append(names[first])
+        accept.append(names[-1])
+    return moves, emits, accept
+
+
+def automaton_batch(e: np.ndarray, moves=MOVES, emits=EMITS, accept=ACCEPT, labels: list[str] = LABELS, start: str = "S") -> tuple[np.ndarray, np.ndarray]:
+    """Label numbers of the best accepted walk through tables of equal length (tables, rows, labels), and whether there is one.
+
+    Without a walk each row has its best label. Ties go to the state named first, and to the label named first.
+    """
+    b, n, _ = e.shape
+    states = list(emits)
+    best, lab = np.empty((b, n, len(states))), np.empty((b, n, len(states)), np.int64)
+    for j, t in enumerate(states):
+        ids = np.array([labels.index(x) for x in emits[t]])
+        at = e[:, :, ids].argmax(2)
+        lab[:, :, j], best[:, :, j] = ids[at], np.take_along_axis(e[:, :, ids], at[:, :, None], 2)[:, :, 0]
+    reach = np.full((len(states), len(states)), -np.inf)
+    for i, x in enumerate(states):
+        for t in moves[x]:
+            reach[i, states.index(t)] = 0
+    cur = np.where(np.isin(states, list(moves[start]))[None], best[:, 0], -np.inf)
+    back = np.zeros((b, n, len(states)), np.int64)
+    for i in range(1, n):
+        got = cur[:, :, None] + reach
+        back[:, i] = got.argmax(1)
+        cur = got.max(1) + best[:, i]
+    end = np.where(np.isin(states, list(accept))[None], cur, -np.inf)
+    at, found = end.argmax(1), end.max(1) > -np.inf
+    path, every = e.argmax(2), np.arange(b)
+    for i in range(n - 1, -1, -1):
+        path[found, i] = lab[every, i, at][found]
+        at = back[every, i, at]
+    return path, found
+
+
+def automaton_path(scores: list[dict[str, float]], moves=MOVES, emits=EMITS, accept=ACCEPT, labels: list[str] = LABELS, start: str = "S") -> tuple[str, bool]:
+    """``automaton_batch`` for one table of rows that map labels to scores."""
+    if not scores:
+        return "", False
+    path, found = automaton_batch(np.array([[[r.get(x, -np.inf) for x in labels] for r in scores]], float), moves, emits, accept, labels, start)
+    return "".join(labels[i] for i in path[0]), bool(found[0])
+
+
+def automaton_decode(scores: DataFrame, table: str = "table_id", order: str = "row_no", moves=MOVES, emits=EMITS, accept=ACCEPT, labels: list[str] = LABELS, start: str = "S") -> DataFrame:
+    """(table, labels, adheres) of row scores (table, order, label, score), tables of equal length at once."""
+    one = scores.groupBy(table, order).agg(F.array(*[F.max(F.when(F.col("label") == x, F.col("score").cast("double"))) for x in labels]).alias("e"))
+    nested = one.groupBy(table).agg(F.array_sort(F.collect_list(F.struct(order, "e"))).alias("rows")).select(table, F.size("rows").alias("n"), F.flatten("rows.e").alias("e"))
 
     def run(batches):
         import pyarrow as pa
 
         for b in batches:
-            found = [automaton_path([{x["key"]: x["value"] for x in r} for r in rows], moves, emits, accept, labels, start) for rows in b.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([f[0] for f in found]), pa.array([f[1] for f in found], pa.bool_())], names=[table, "labels", "adheres"])
+            n = b.column(1).to_numpy(zero_copy_only=False)
+            flat = b.column(2).flatten().to_numpy(zero_copy_only=False).reshape(-1, len(labels))
+            flat, offs = np.where(np.isnan(flat), -np.inf, flat), np.concatenate([[0], np.cumsum(n)])
+            out, good = [None] * len(n), np.zeros(len(n), bool)
+            for size in np.unique(n).tolist():
+                at = np.flatnonzero(n == size)
+                path, good[at] = automaton_batch(flat[offs[at][:, None] + np.arange(size)], moves, emits, accept, labels, start)
+                for i, y in zip(at.tolist(), path.tolist()):
+                    out[i] = "".join(labels[x] for x in y)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.string()), pa.array(good)], names=[table, "labels", "adheres"])
 
     return nested.mapInArrow(run, f"{table} long, labels string, adheres boolean")
 
@@ -198,6 +245,45 @@ def column_types(cells: DataFrame, kind: Column) -> DataFrame:
     return n.groupBy("table_id", "col_no").agg(F.max_by("kind", F.struct("n", rank)).alias("type"), F.max("n").alias("n_type"), F.sum("n").alias("n_all"))
 
 
+def keep(cells: DataFrame, classes: tuple[str, ...] = ("D",)) -> DataFrame:
+    """Cells of rows of these classes, so that simpler extractors can use the table."""
+    return cells.where(F.col("label").isin(*classes))
+
+
+def records(cells: DataFrame) -> DataFrame:
+    """(doc_id, table_id, row_no, category, values): a record for each data row, its values by column, with the text of its group."""
+    d = denormalise(cells)
+    values = F.transform(F.array_sort(F.collect_list(F.struct("col_no", "text"))), lambda v: v["text"])
+    return d.groupBy("doc_id", "table_id", "row_no").agg(F.max("category").alias("category"), values.alias("values"))
+
+
+def schemas(cells: DataFrame, kind: Column) -> DataFrame:
+    """(doc_id, table_id, title, columns, notes, aggregates, n_data_rows): the schema of every table with a data row.
+
+    Columns come from all places that hold a header or data cell; one without a header text is named by its number,
+    one without data has type ``empty``. ``category`` is the first column where the table has group headers. Titles,
+    notes and aggregate rows are kept as texts, top to bottom.
+    """
+    kinded = cells.withColumn("__kind", kind)
+    rank = F.array_position(F.array(*map(F.lit, ["date", "number", "text"])), F.col("__kind"))
+    n = kinded.where("label in ('H', 'D')").groupBy("doc_id", "table_id", "col_no", "__kind").agg(
+        F.sum((F.col("label") == "D").cast("long")).alias("n"), F.collect_list(F.when((F.col("label") == "H") & (F.col("text") != ""), F.struct("row_no", "text"))).alias("heads")
+    )
+    data = (F.col("__kind") != "empty") & (F.col("n") > 0)
+    cols = n.groupBy("doc_id", "table_id", "col_no").agg(
+        F.coalesce(F.max_by("__kind", F.when(data, F.struct("n", rank))), F.lit("empty")).alias("type"), F.max(F.when(data, F.col("n"))).alias("n_type"), F.sum(F.when(data, F.col("n"))).alias("n_all"),
+        F.array_join(F.transform(F.array_sort(F.flatten(F.collect_list("heads"))), lambda h: h["text"]), " / ").alias("name"),
+    )
+    name = F.when(F.col("name") == "", F.concat(F.lit("col_"), F.col("col_no").cast("string"))).otherwise(F.col("name"))
+    column = F.struct(F.col("col_no").alias("pos"), name.alias("name"), "type", F.round(F.try_divide(F.col("n_type").cast("double"), F.col("n_all")), 6).alias("type_share"))
+    own = cols.groupBy("doc_id", "table_id").agg(F.array_sort(F.collect_list(column)).alias("columns"))
+    line = cells.where("label in ('T', 'N', 'A', 'G', 'D')").groupBy("doc_id", "table_id", "row_no", "label").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.when((F.col("label") != "D") & (F.col("text") != ""), F.struct("col_no", "text")))), lambda c: c["text"]), " | ").alias("text"))
+    texts = lambda y: F.transform(F.array_sort(F.collect_list(F.when(F.col("label") == y, F.struct("row_no", "text")))), lambda r: r["text"])
+    rest = line.groupBy("doc_id", "table_id").agg(texts("T").alias("title"), texts("N").alias("notes"), texts("A").alias("aggregates"), F.bool_or(F.col("label") == "G").alias("grouped"), F.sum((F.col("label") == "D").cast("long")).alias("n_data_rows")).where("n_data_rows > 0")
+    category = F.array(F.struct(F.lit(-1).alias("pos"), F.lit("category").alias("name"), F.lit("text").alias("type"), F.lit(1.0).alias("type_share")))
+    return own.join(rest, ["doc_id", "table_id"]).select("doc_id", "table_id", "title", F.when(F.col("grouped"), F.concat(category, "columns")).otherwise(F.col("columns")).alias("columns"), "notes", "aggregates", "n_data_rows")
+
+
 def build_schema(cells: DataFrame, kind: Column) -> DataFrame:
     return column_names(cells).join(column_types(cells, kind), ["table_id", "col_no"], "left")
 

@@ -234,7 +234,7 @@ def table_of() -> dict:
         "corpus_stats": (lambda s, d: R.sheet_rows(s, d).agg(F.count_distinct("doc_id").alias("docs"), F.count_distinct("table_id").alias("tables"), _count("n_rows")), f"select count(distinct doc_id) as docs, count(distinct table_id) as tables, count(*) as n_rows from ({R.SHEET_ROWS})"),
         "metrics_delta_f": (
             lambda s, d: L.delta_f(L.prf(R.sheet_rows(s, d).select("table_id", "row_no", F.col("label").alias("truth"), F.lit("D").alias("assigned"))), L.prf(S.first_row_predictions(s, d))),
-            None,
+            f"with {S.FIRST}, q as (select table_id, row_no, truth, 'D' as assigned from p), m as (select 'a' as m, truth, assigned from q union all select 'b', truth, assigned from p), c as (select m, cls, sum(t) as truths, sum(a) as given, sum(ok) as hit from (select m, truth as cls, 1 as t, 0 as a, case when truth = assigned then 1 else 0 end as ok from m union all select m, assigned, 0, 1, 0 from m) group by 1, 2), f as (select m, cls, round(2.0 * (hit::double / nullif(given, 0)) * (hit::double / nullif(truths, 0)) / nullif(hit::double / nullif(given, 0) + hit::double / nullif(truths, 0), 0), 6) as f1 from c) select coalesce(x.cls, y.cls) as cls, round(y.f1 - x.f1, 6) as delta from (select * from f where m = 'a') x full join (select * from f where m = 'b') y on x.cls = y.cls",
         ),
     }
 

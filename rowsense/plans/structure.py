@@ -218,7 +218,13 @@ def queries() -> dict:
         "denormalised": lambda s, d: L.denormalise(cells(s, d)).where("col_no = 1").select("table_id", "row_no", "text", "category"),
         "schema_columns": lambda s, d: L.build_schema(cells(s, d), C.kind(F.col("text"))).select("table_id", "col_no", "name", "type", "n_type", "n_all"),
         "schema_records": lambda s, d: cells(s, d).where("label = 'D' and col_no = 2").groupBy("table_id").agg(F.sum(F.expr("try_cast(text as bigint)")).alias("quantity")),
-        "data_only": lambda s, d: cells(s, d).where("label = 'D'").groupBy("table_id").agg(F.count_distinct("row_no").alias("n_rows"), F.count("*").alias("n_cells")),
+        "schema_tables": lambda s, d: L.schemas(cells(s, d), C.kind(F.col("text"))).select("doc_id", "table_id", F.array_join("title", "; ").alias("title"), F.array_join("notes", "; ").alias("notes"), F.array_join("aggregates", "; ").alias("aggregates"), F.array_join(F.transform("columns", lambda c: F.concat_ws(":", c["name"], c["type"])), ", ").alias("columns"), "n_data_rows"),
+        "record_values": lambda s, d: L.records(cells(s, d)).select("table_id", "row_no", "category", F.posexplode("values").alias("col_no", "value")),
+        "metrics_path_prf": lambda s, d: L.prf(path_predictions(s, d)),
+        "metrics_path_confusion": lambda s, d: L.confusion_shares(path_predictions(s, d)),
+        "metrics_path_folds": lambda s, d: L.fold_means(path_predictions(s, d).withColumn("fold", (F.col("table_id") % 10).cast("int"))),
+        "automaton_patterns": lambda s, d: L.automaton_decode(demo_scores(s, d), **dict(zip(("moves", "emits", "accept"), L.pattern_automaton()))).groupBy("adheres").agg(F.count("*").alias("n")),
+        "data_only": lambda s, d: L.keep(cells(s, d)).groupBy("table_id").agg(F.count_distinct("row_no").alias("n_rows"), F.count("*").alias("n_cells")),
         "merged_fill": lambda s, d: L.merged_fill(cells(s, d)).where("label = 'H'").select("table_id", "row_no", "col_no", "filled"),
         "metrics_rowacc": lambda s, d: L.row_accuracy(first_row_predictions(s, d)),
         "metrics_table": lambda s, d: L.table_accuracy(first_row_predictions(s, d)).unionByName(L.table_accuracy(first_row_predictions(s, d), ("H", "D"))),
@@ -233,6 +239,12 @@ def queries() -> dict:
     }
 
 
+def path_predictions(spark, d) -> DataFrame:
+    """(table_id, row_no, truth, assigned): rows labelled by the integer field's best path."""
+    path = viterbi_demo(spark, d).select("table_id", F.posexplode(F.split("labels", "")).alias("row_no", "assigned"))
+    return path.join(R.sheet_rows(spark, d).select("table_id", "row_no", F.col("label").alias("truth")), ["table_id", "row_no"])
+
+
 def demo_scores(spark, d) -> DataFrame:
     """Row scores of the fixed integer model, long form."""
     x = C.counts(R.sheet_cells(spark, d), STATS, False)
@@ -248,7 +260,23 @@ def oracle_sql() -> dict:
         .replace("select label", "select a.label") for n in FLAGS for s in ("prev", "next") for m in ("same", "diff"))
     sim += "".join(f" union all select a.label, '{n}.same.{s}' as attr, sum(case when a.{n} = b.{n} then 1 else 0 end) as c from f a left join f b on b.table_id = a.table_id and b.col_no = a.col_no and b.row_no = a.row_no {'-' if s == 'prev' else '+'} 1 group by 1" for n in ("align", "font", "format") for s in ("prev", "next"))
     prf = "select cls, sum(t) as truths, sum(a) as given, sum(ok) as \"right\" from (select truth as cls, 1 as t, 0 as a, case when truth = assigned then 1 else 0 end as ok from p union all select assigned, 0, 1, 0 from p) group by 1"
+    path = viterbi_sql()
+    path_p = f"vp as ({path}), p as (select r.table_id, r.row_no, r.label as truth, substr(vp.labels, r.row_no + 1, 1) as assigned from vp join ({R.SHEET_ROWS}) r on r.table_id = vp.table_id)"
+    category = f"select *, last_value(case when label = 'G' and col_no = 0 then text end ignore nulls) over (partition by table_id order by row_no, col_no rows unbounded preceding) as category from {CELLS}"
+    line = lambda y: f"coalesce((select string_agg(t, '; ' order by row_no) from ln where ln.table_id = x.table_id and label = '{y}'), '')"
+    folds = "t as (select table_id % 10 as fold, table_id, count(*) as r, count(*) filter (truth = assigned) as ok, bool_or(truth <> assigned) as bad, bool_or(truth <> assigned and (truth in ('H', 'D') or assigned in ('H', 'D'))) as hd from p group by 1, 2), b as (select cast(fold as int) as fold, sum(r) as rows, count(*) as tables, sum(ok)::double / sum(r) as ra, avg(case when bad then 0.0 else 1.0 end) as ta, avg(case when hd then 0.0 else 1.0 end) as th from t group by 1), u as (select * from b union all select -1, sum(rows), sum(tables), avg(ra), avg(ta), avg(th) from b)"
     return {
+        "schema_tables": f"""with {KINDED}, ln as (select table_id, row_no, label, coalesce(string_agg(text, ' | ' order by col_no) filter (text <> ''), '') as t from k where label in ('T', 'N', 'A') group by 1, 2, 3),
+            h as (select table_id, col_no, string_agg(text, ' / ' order by row_no) filter (label = 'H' and text <> '') as name from k where label in ('H', 'D') group by 1, 2),
+            c as (select table_id, col_no, arg_max(kind, (n, case kind when 'date' then 1 when 'number' then 2 else 3 end)) as type from (select table_id, col_no, kind, count(*) as n from k where label = 'D' and kind <> 'empty' group by 1, 2, 3) group by 1, 2),
+            g as (select table_id, bool_or(label = 'G') as grouped, count(distinct row_no) filter (label = 'D') as n from k group by 1),
+            x as (select h.table_id, string_agg(coalesce(h.name, 'col_' || cast(h.col_no as varchar)) || ':' || coalesce(c.type, 'empty'), ', ' order by h.col_no) as cols from h left join c on c.table_id = h.table_id and c.col_no = h.col_no group by 1)
+            select o.o_custkey as doc_id, x.table_id, {line('T')} as title, {line('N')} as notes, {line('A')} as aggregates, case when g.grouped then 'category:text, ' else '' end || x.cols as columns, g.n as n_data_rows
+            from x join g on g.table_id = x.table_id join orders o on o.o_orderkey = x.table_id where g.n > 0""",
+        "record_values": f"select table_id, row_no, category, col_no, text as value from ({category}) where label = 'D'",
+        "metrics_path_prf": f"with {path_p}, s as ({prf}), m as (select *, \"right\"::double / nullif(given, 0) as p1, \"right\"::double / nullif(truths, 0) as r1 from s) select cls, truths, given, \"right\", round(p1, 6) as p, round(r1, 6) as r, round(2 * p1 * r1 / nullif(p1 + r1, 0), 6) as f1 from m",
+        "metrics_path_confusion": f"with {path_p} select truth, assigned, count(*) as n, round(count(*) * 100.0 / (select count(*) from p), 4) as percent from p group by cube (truth, assigned)",
+        "metrics_path_folds": f"with {path_p}, {folds} select fold, cast(rows as bigint) as rows, cast(tables as bigint) as tables, round(ra, 6) as row_accuracy, round(ta, 6) as table_accuracy, round(th, 6) as table_accuracy_hd from u",
         "class_counts": f"select label, count(*) as n from ({R.SHEET_ROWS}) group by 1",
         "grid_rows_sheets": f"select doc_id, table_id, row_no, col_no, text, colspan, bold, align, label from {CELLS}",
         "grid_census": f"select row_no, col_no, text, label from ({R.CENSUS_CELLS})",

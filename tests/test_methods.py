@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from rowsense.functions import cells as C
 from rowsense.model import LABELS
-from rowsense.operators import crf
+from rowsense.operators import crf, label
 from rowsense.operators import labels as L
 from rowsense.sources import html
 from rowsense.sources import rendered as R
@@ -142,13 +142,48 @@ def test_patterns(spark):
     assert all(r[0] for r in df.select(L.collapse(p) == p).collect())
 
 
-def test_published_tables_rederive():
-    """Printed precision and recall give the printed changes in F1, and diagonals the accuracies."""
-    f = lambda p, r: 2 * p * r / (p + r)
-    for (a, b, d) in [((0.874, 0.862), (0.908, 0.974), 0.071), ((0.965, 0.703), (0.991, 0.890), 0.123), ((0.059, 0.074), (0.706, 0.444), 0.479)]:
-        assert f(*b) - f(*a) == pytest.approx(d, abs=0.004)
-    assert 97.54 + 0.31 + 0.84 + 0.13 + 0.12 + 0.28 + 0.13 == pytest.approx(99.35)
-    assert 425195 / 435160 == pytest.approx(0.977, abs=1e-3) and 18906 / 20537 == pytest.approx(0.921, abs=1e-3)
+def test_pattern_automaton():
+    """Every listed pattern is accepted in any number of rows a run and blocks, others are not."""
+    moves, emits, accept = L.pattern_automaton()
+    ok = lambda y: L.automaton_path([{x: 0.0} for x in y], moves, emits, accept)
+    for y in ("HD", "HHDDD", "THDA", "HGDGDDGD", "HBDBD", "TBHDBNBN", "THDNN"):
+        assert ok(y) == (y, True)
+    for y in ("DH", "HG", "TBHDB", "HDGD", "HA"):
+        assert not ok(y)[1]
+
+
+def test_merged_cells(spark):
+    """An empty anchor leaves its cells empty; row spans reach down; other rows stay as they are."""
+    rows = [(0, 0, "Name", 1, 1, True), (0, 1, "", 2, 1, True), (0, 2, "", 2, 1, False), (1, 0, "x", 1, 2, True), (1, 1, "y", 1, 1, True), (2, 0, "", 1, 2, False), (2, 1, "z", 1, 1, True)]
+    df = spark.createDataFrame([(1, r, c, "H" if r < 1 else "D", t, cs, rs, a) for r, c, t, cs, rs, a in rows], "table_id long, row_no int, col_no int, label string, text string, colspan int, rowspan int, is_anchor boolean")
+    got = {(r["row_no"], r["col_no"]): r["filled"] for r in L.merged_fill(df).collect()}
+    assert got == {(0, 0): "Name", (0, 1): "", (0, 2): "", (1, 0): "x", (1, 1): "y", (2, 0): "x", (2, 1): "z"}
+    flat = spark.createDataFrame([(1, 0, c, "H", t, s) for c, (t, s) in enumerate([("A", 2), ("", 2), ("", 2), ("", 2), ("B", 1)])], "table_id long, row_no int, col_no int, label string, text string, colspan int")
+    assert [r["filled"] for r in L.merged_fill(flat).orderBy("col_no").collect()] == ["A", "A", "", "", "B"]
+
+
+def test_blocks_of_rows_change_nothing(spark, monkeypatch):
+    """Counts and similarity do not depend on where a table is cut."""
+    cells = R.sheet_cells(spark, "/root/testdata/sf0.001")
+    got = []
+    for block in (C.BLOCK, 2, 1):
+        monkeypatch.setattr(C, "BLOCK", block)
+        got.append(sorted(map(str, C.counts(cells, C.LengthStats(8, 4), tags=True).collect())))
+    assert got[0] == got[1] == got[2] and len(got[0]) > 1000
+
+
+def test_label_unlabelled_html(spark):
+    """Tables of a page nobody labelled get labels, also by the decoder for tall tables; marginals agree with it."""
+    d = "/root/testdata/sf0.001"
+    model = label.train(R.sheet_cells(spark, d))
+    page = "<table><tr><th>Line<th>Part<th>Quantity</tr>" + "".join(f"<tr><td align=right>{i}<td>bolt<td align=right>{i * 7}</tr>" for i in range(1, 6)) + "</table>"
+    cells = html.as_cells(html.read_tables(spark.createDataFrame([(3, page)], "page_id long, html string")))
+    assert label.label(cells, model).first()["labels"] == list("HDDDDD")
+    tall = label.label_tall(cells, model, 2).orderBy("row_no").collect()
+    assert "".join(r["assigned"] for r in tall) == "HDDDDD"
+    seqs = crf.sequences(label.row_features(cells, model.stats, "logbin", False), model.field.vocab, LABELS)
+    for r in crf.marginals(seqs, {-1: model.field}).collect():
+        assert sum(r["p"]) == pytest.approx(1) and LABELS[int(np.argmax(r["p"]))] == "HDDDDD"[r["row_no"]]
 
 
 def read(page, css="embedded", sheets=None):
