@@ -31,8 +31,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or one of our own where that is unset."""
-    found = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    """The folder that all executors share: spark.checkpoint.dir; only where everything runs in one process, one of our own instead."""
+    conf = spark.sparkContext.getConf()
+    found = conf.get("spark.checkpoint.dir")
+    if not found and not conf.get("spark.master", "").split("[")[0] == "local":
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     return (found or os.path.join(tempfile.gettempdir(), "rowsense-shared")).rstrip("/")
 
 

@@ -30,7 +30,7 @@ def row_features(cells: DataFrame) -> DataFrame:
     )
 
 
-def fit(rows: DataFrame, labels: str = "all", bins: int = 32) -> RuleList:
+def fit(rows: DataFrame, labels: str = "all", bins: int = 256) -> RuleList:
     """Rules from annotated rows; with ``labels='hd'`` only headers are told apart.
 
     Features are rounded up to their quantiles, at most ``bins`` values each, and equal rows are one row with a

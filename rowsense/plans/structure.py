@@ -98,9 +98,13 @@ def demo_emissions(spark, d) -> DataFrame:
     return x.select("table_id", "row_no", F.array(*[F.expr(EMIT[k]).cast("long") for k in LABELS]).alias("e"))
 
 
+def demo_tables(spark, d) -> DataFrame:
+    """(table_id, es): the emissions of each table's rows in order."""
+    return demo_emissions(spark, d).groupBy("table_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("row_no", "e"))), lambda s: s["e"]).alias("es"))
+
+
 def viterbi_demo(spark, d) -> DataFrame:
-    seqs = demo_emissions(spark, d).groupBy("table_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("row_no", "e"))), lambda s: s["e"]).alias("es"))
-    return seqs.select("table_id", crf.native_path(F.col("es"), TRANS, START, END, LABELS).alias("labels"))
+    return demo_tables(spark, d).select("table_id", crf.native_path(F.col("es"), TRANS, START, END, LABELS).alias("labels"))
 
 
 def viterbi_blocks(spark, d) -> DataFrame:

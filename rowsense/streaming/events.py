@@ -86,12 +86,22 @@ def queries() -> dict:
         """The first event of each user and class; later ones are dropped while the watermark holds the key."""
         return run_once(deduplicated(read_events(spark, f"{d}/event[s].parquet"), ["user_id", "event_type"], "365 days").select("user_id", "event_type"))
 
+    def labels(spark, d):
+        """Whole tables that arrive as records, each labelled by the best path alone: no state, native expressions."""
+        from ..operators import crf
+        from ..plans import structure as S
+
+        folder = scratch_path(spark, "tables")
+        S.demo_tables(spark, d).write.parquet(folder)
+        tables = spark.readStream.schema("table_id long, es array<array<bigint>>").parquet(folder)
+        return run_once(tables.select("table_id", crf.native_path(F.col("es"), S.TRANS, S.START, S.END, S.LABELS).alias("labels")))
+
     def patterns(spark, d):
         """Patterns of the stateful operator, put together; the same as the batch query."""
         pieces = run_once(run_pieces(read_events(spark, f"{d}/event[s].parquet")))
         return pieces.groupBy("user_id").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("seq", "piece"))), lambda p: p["piece"]), "").alias("pattern"))
 
-    return {"op_stream_tumbling": counts, "op_stream_late": closed, "op_stream_dedup": first_seen, "op_stream_state": patterns}
+    return {"op_stream_label": labels, "op_stream_tumbling": counts, "op_stream_late": closed, "op_stream_dedup": first_seen, "op_stream_state": patterns}
 
 
 def _latest(updates: DataFrame) -> DataFrame:
@@ -100,7 +110,9 @@ def _latest(updates: DataFrame) -> DataFrame:
 
 def oracle_sql() -> dict:
     hours = "select date_trunc('hour', ts) as at, event_type, count(*) as n from events group by 1, 2"
-    return {
+    from ..plans.structure import viterbi_sql
+
+    return {"op_stream_label": viterbi_sql(), 
         "op_stream_tumbling": hours,
         "op_stream_late": f"select * from ({hours}) where \"at\" + interval 1 hour <= (select max(ts) - interval 10 minute from events)",
         "op_stream_dedup": "select distinct user_id, event_type from events",
