@@ -362,10 +362,23 @@ def read_pages(df: DataFrame, media: str = "media") -> DataFrame:
     return df.mapInArrow(run, schema)
 
 
-def write_media(docs: DataFrame, **how) -> DataFrame:
-    """docs with ``media``, the TIFF of each text, and ``n_bytes``."""
+#: Layouts that the mixed form deals out, by the payload's checksum modulo their number.
+LAYOUTS = [{"compression": PACKBITS}, {"compression": LZW}, {"tile": (64, 64)}, {"predictor": 2, "order": ">"}, {}, {}, {}, {}]
+
+
+def mixed_layout(payload: bytes) -> dict:
+    """Strips or tiles, compression, predictor and byte order by the payload alone, so that equal texts are stored alike."""
+    return LAYOUTS[zlib.crc32(payload) % len(LAYOUTS)]
+
+
+def write_media(docs: DataFrame, *, mixed: bool = False, **how) -> DataFrame:
+    """docs with ``media``, the TIFF of each text, and ``n_bytes``; ``mixed`` deals out ``LAYOUTS``."""
+    if mixed:
+        store = lambda t: store_text(t, **mixed_layout(payload_of(t)))
+    else:
+        store = lambda t: store_text(t, **how)
     added = T.StructType([T.StructField("n_bytes", T.LongType()), T.StructField("media", T.BinaryType())])
-    return append_columns(docs, ["text"], lambda: lambda ts: [[len((t or "").encode()) for t in ts], [store_text(t, **how) for t in ts]], added)
+    return append_columns(docs, ["text"], lambda: lambda ts: [[len((t or "").encode()) for t in ts], [store(t) for t in ts]], added)
 
 
 FEATURES = T.StructType([T.StructField("payload_bytes", T.LongType()), T.StructField("payload_sha256", T.StringType()), T.StructField("tail_crc32", T.LongType()), T.StructField("media_bytes", T.LongType()), T.StructField("media_sha256", T.StringType()), T.StructField("feature", T.StringType())])
@@ -378,5 +391,5 @@ def media_row(media: bytes) -> tuple:
 
 def op9_tiff(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    stored = materialise(write_media(docs).select("doc_id", "n_bytes", "media"), "tiff-media")
+    stored = materialise(write_media(docs, mixed=True).select("doc_id", "n_bytes", "media"), "tiff-media")
     return append_columns(stored, ["media"], lambda: lambda ms: [list(c) for c in zip(*map(media_row, ms))] if ms else [[] for _ in FEATURES], FEATURES).drop("media")

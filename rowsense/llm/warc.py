@@ -35,7 +35,9 @@ DICT_FRAME, FRAME = 0x184D2A5D, 0xFD2FB528
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 DATE = "1970-01-01T00:00:00Z"
 ARCHIVE_BYTES = 32 << 20
-DICT_BYTES, DICT_PAGES, LEVEL = 65_536, 300, 3
+DICT_BYTES, LEVEL = 65_536, 3
+#: The dictionary is trained on so many pages at most, the first by a hash of their id, and so many characters of each. It only decides how small archives are.
+DICT_PAGES, DICT_CHARS = 300, 20_000
 
 
 def base32_sha1(payload: bytes) -> str:
@@ -230,7 +232,10 @@ def with_revisits(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
 
 def op8_warc(spark, sf_dir: str) -> DataFrame:
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html")
-    samples = [build_record(r[0], r[1], (r[2] or "")[:20_000].encode(), None) for r in pages.limit(DICT_PAGES).collect()]
+    picked = pages.select("page_id").distinct().orderBy(F.xxhash64("page_id"), "page_id").limit(DICT_PAGES)
+    start = F.substring("html", 1, DICT_CHARS)
+    found = pages.select("page_id", "url", start.alias("html")).join(F.broadcast(picked), "page_id").orderBy("page_id", "html").limit(DICT_PAGES)
+    samples = [build_record(r[0], r[1], (r[2] or "").encode(), None) for r in found.collect()]
     folder = scratch_path(spark, "warc")
     manifest = write_archives(with_revisits(pages), folder, train_dictionary(samples))
     return read_archives(manifest, folder).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")

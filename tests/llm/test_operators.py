@@ -303,6 +303,36 @@ def test_op9_long_codes_and_faults():
         assert payload == (t or "").encode() + b"\xff" * (max(576, math.ceil(n / 576) * 576) - n)
 
 
+def test_op9_query_against_plain(spark, sf_small, sf):
+    """Every column of the query by plain code; equal texts give equal values, and every layout occurs."""
+    kinds = set()
+    for d in (sf_small["full"], sf):
+        texts = collections.defaultdict(list)
+        for r in spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "text").collect():
+            texts[r[0]].append(r[1] or "")
+        by_payload = {}
+        for r in tiff.op9_tiff(spark, d).collect():
+            raw = next(t.encode() for t in texts[r["doc_id"]])
+            full = raw + b"\xff" * (-len(raw) % 576 or (0 if raw else 576))
+            media = tiff.store_text(raw.decode(), **tiff.mixed_layout(full))
+            kinds.add(zlib.crc32(full) % len(tiff.LAYOUTS))
+            want = (len(raw), len(full), hashlib.sha256(full).hexdigest(), zlib.crc32(full[-32:]), len(media), hashlib.sha256(media).hexdigest())
+            assert tuple(r[k] for k in ("n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256")) == want
+            assert by_payload.setdefault(want[2], r["feature"]) == r["feature"]
+            assert b"".join(p.samples.tobytes() for p in tiff.decode(media)) == full
+    assert len(kinds) == len(tiff.LAYOUTS)
+
+
+def test_op10_against_plain(spark, sf):
+    """Sizes, checksums and the law of every row by plain code."""
+    rows = {r[0]: (r[1] or "").encode() for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()}
+    out = sharding.op10_sharding(spark, sf).collect()
+    assert sorted(r["doc_id"] for r in out) == sorted(rows)
+    assert all((r["size"], r["text_crc32"]) == (len(rows[r["doc_id"]]) + 16, zlib.crc32(rows[r["doc_id"]])) for r in out)
+    for s in range(40):
+        assert sorted(r["slot"] for r in out if r["shard"] == s) == list(range(sum(r["shard"] == s for r in out)))
+
+
 def test_op9_pages(spark):
     df = spark.createDataFrame([(1, bytearray(tiff.encode([np.ones((3, 4), np.uint8), np.zeros((2, 2), np.uint8)]))), (2, None)], "id long, media binary")
     rows = tiff.read_pages(df).orderBy("id", "page_number").collect()
