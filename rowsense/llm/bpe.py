@@ -225,5 +225,8 @@ def op7_bpe(spark, sf_dir: str) -> DataFrame:
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Last pipeline stage: token ids of every text, in the text's place."""
+    """Last pipeline stage: token ids of every text, in the text's place.
+
+    Null and empty texts have no ids; repeated rows and null ids are rows like any other; an empty table stays empty.
+    """
     return encode_column(docs).drop("text")

@@ -131,6 +131,10 @@ def op2_temperature_mixing(spark, sf_dir: str) -> DataFrame:
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: every document once, those of smaller sources up to REPEAT_LIMIT times."""
+    """Pipeline stage: every document once, those of smaller sources up to REPEAT_LIMIT times.
+
+    A null source is a source; empty texts weigh one token; rows that agree in id, source and text are shown together;
+    an empty table stays empty; all columns of docs come through, whatever their names.
+    """
     plain, back = set_apart(docs, ["doc_id", "source", "text"])
     return back(mix(plain))

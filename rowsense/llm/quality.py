@@ -148,7 +148,8 @@ def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents that score below the cut go.
 
     The model is fitted to the labelled documents as they were before any stage; what the stages
-    before this one rejected holds most of the bad ones.
+    before this one rejected holds most of the bad ones. Null and empty texts get a score as any other; without
+    labels everything stays; an empty table stays empty; all columns of docs come through, whatever their names.
     """
     model = fit(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
     plain, back = set_apart(docs, ["text"])

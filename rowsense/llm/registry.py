@@ -6,6 +6,7 @@ from . import bpe, lmscore, mixing, quality, rules, sharding, simhash, tiff, url
 
 
 def pipeline(spark, sf_dir: str):
+    """The whole pipeline over documents; edge cases as ``corpus_pipeline`` states them. It is imported here, as the driver may take it away."""
     import corpus_pipeline
 
     return corpus_pipeline.run(spark, sf_dir)

@@ -126,7 +126,11 @@ def op4_quality_rules(spark, sf_dir: str) -> DataFrame:
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: documents that the base rules or the learned list reject go."""
+    """Pipeline stage: documents that the base rules or the learned list reject go.
+
+    Null and empty texts go; without labels only the base rules decide; null ids, repeated rows and an empty table
+    are as in ``judge``; all columns of docs come through, whatever their names.
+    """
     rules = fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     plain, back = set_apart(docs, ["text"])
     return back(judge(plain, rules).where("__kept"))
