@@ -145,6 +145,50 @@ def transfer(spark, d) -> DataFrame:
     return found.join(truth, ["table_id", "row_no"]).select("row_no", "truth", "assigned")
 
 
+def transfer_measures(spark, d) -> DataFrame:
+    """A field fitted to annotated sheets, applied unchanged to three other collections: rows, tables right in H and D, tables right in full."""
+    model = label.train(annotated(spark, d).where(in_sample()))
+    out = None
+    for name, cells in (("census", R.census_cells(spark, d)), ("ledgers", R.ledger_cells(spark, d)), ("html", html_standard(spark, d))):
+        cells = materialise(cells, f"transfer-{name}")
+        found = label.label(cells.drop("label"), model).select("table_id", F.posexplode("labels").alias("row_no", "assigned"))
+        truth = cells.where("col_no = 0").select("table_id", "row_no", F.col("label").alias("truth"))
+        m = measured(found.join(truth, ["table_id", "row_no"]), name)
+        out = m if out is None else out.unionByName(m)
+    return out
+
+
+def layout_cells(spark, d) -> dict[str, DataFrame]:
+    """Grids that hold no relation: navigation lists of pages, and lines of documents cut at bars."""
+    nav = F.regexp_extract("html", "(?s)<nav>(.*?)</nav>", 1)
+    items = F.regexp_extract_all(nav, F.lit("<li><a[^>]*>([^<]*)</a></li>"), 1)
+    lists = T(spark, d, "pages").select(F.col("page_id").alias("table_id"), F.posexplode(items).alias("row_no", "text")).withColumn("col_no", F.lit(0))
+    barred = T(spark, d, "documents").where(F.contains("text", F.lit(" | "))).select(F.col("doc_id").alias("table_id"), F.split("text", "\n").alias("lines"))
+    lines = barred.select("table_id", F.posexplode(F.filter("lines", lambda x: F.contains(x, F.lit(" | ")))).alias("row_no", "line"))
+    return {"page_lists": lists, "text_grids": lines.select("table_id", "row_no", F.posexplode(F.split("line", r" \| ")).alias("col_no", "text"))}
+
+
+def filter_quality(spark, d) -> DataFrame:
+    """The relational filter on sheets and on grids that hold no relation: tables kept, and its precision and recall over all of them."""
+    from . import structure as S
+
+    sheets = materialise(R.sheet_cells(spark, d), "filter-sheets")
+    labels = materialise(S.sheet_labels(spark, d).select("table_id", L.relational(F.col("labels")).alias("truth")), "filter-truth")
+    train = sheets.where(in_sample()).join(labels.where("truth").select("table_id"), "table_id", "left_semi")
+    model = label.train(train)
+    scored = label.label(sheets.drop("label"), model).join(labels, "table_id")
+    scored = materialise(scored.withColumn("__a", in_sample()), "filter-scored")
+    cut = L.score_threshold(scored.where("__a"))
+    kept = L.relational(F.array_join("labels", "")) & (F.col("mean_logprob") >= F.lit(cut))
+    out = scored.where("not __a").select(F.lit("sheets").alias("collection"), "truth", kept.alias("kept"))
+    for name, cells in layout_cells(spark, d).items():
+        out = out.unionByName(label.label(cells, model).select(F.lit(name).alias("collection"), F.lit(False).alias("truth"), kept.alias("kept")))
+    by = materialise(out.groupBy("collection", "truth", "kept").agg(F.count("*").alias("n")), "filter-counts")
+    hit = F.sum(F.when(F.col("truth") & F.col("kept"), F.col("n")).otherwise(0)).cast("double")
+    total = by.agg(F.round(F.try_divide(hit, F.sum(F.when(F.col("kept"), F.col("n")))), 6).alias("precision"), F.round(F.try_divide(hit, F.sum(F.when(F.col("truth"), F.col("n")))), 6).alias("recall"))
+    return by.crossJoin(F.broadcast(total))
+
+
 def html_standard(spark, d, css: str = "external") -> DataFrame:
     """Cells of the HTML tables in the common form, with the labels of the sheets they were made from."""
     cells = html.as_cells(html_cells(spark, d, css), per_page=8)
@@ -207,7 +251,7 @@ def raw_page_tables(spark, d) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"method_comparison": method_comparison, "encoding_ablation": encoding_ablation, "transfer_census": transfer, "fold_summary": fold_summary, "confusion_sheets": confusion_sheets, "label_html": label_html, "crossval_html": crossval_html, "style_accuracy": style_accuracy, "label_tall": label_tall, "html_roundtrip": html_roundtrip, "html_style_levels": style_levels, "html_raw_pages": raw_page_tables}
+    return {"method_comparison": method_comparison, "encoding_ablation": encoding_ablation, "transfer_census": transfer, "transfer_measures": transfer_measures, "filter_quality": filter_quality, "fold_summary": fold_summary, "confusion_sheets": confusion_sheets, "label_html": label_html, "crossval_html": crossval_html, "style_accuracy": style_accuracy, "label_tall": label_tall, "html_roundtrip": html_roundtrip, "html_style_levels": style_levels, "html_raw_pages": raw_page_tables}
 
 
 def oracle_sql() -> dict:
