@@ -16,6 +16,8 @@ from ..sources import rendered as R
 
 #: One document in so many is annotated; methods are fitted to these and applied to every document.
 EVERY = 60
+#: The same for HTML tables, which are fewer and shorter.
+HTML_EVERY = 6
 
 
 def in_sample(every: int = EVERY):
@@ -34,11 +36,11 @@ def counted(cells: DataFrame, similarity: bool = True) -> DataFrame:
     return materialise(C.counts(cells, C.length_stats(cells, None), similarity), "counted")
 
 
-def crf_predictions(rows: DataFrame, scheme: str, k: int = 10, max_iter: int = 15) -> DataFrame:
+def crf_predictions(rows: DataFrame, scheme: str, k: int = 10, max_iter: int = 15, every: int = EVERY) -> DataFrame:
     """Labels of every row: folds by document; a document's model has seen the annotated documents of other folds only."""
     feats = materialise(C.features(rows, scheme), "features")
     parts = L.assign_folds(feats, k)
-    train = feats.where(in_sample())
+    train = feats.where(in_sample(every))
     vocab = crf.vocabulary(train, 2)
     folds = list(range(k))
     models = crf.fit(materialise(crf.sequences(train, vocab, LABELS, parts), "sequences"), vocab, LABELS, folds=folds, max_iter=max_iter)
@@ -208,7 +210,7 @@ def label_html(spark, d) -> DataFrame:
 def crossval_html(spark, d) -> DataFrame:
     """Ten folds on the HTML tables alone: accuracies of each fold and their means (fold -1)."""
     cells = materialise(html_standard(spark, d), "html-cells")
-    return L.fold_means(crf_predictions(counted(cells), "logbin"))
+    return L.fold_means(crf_predictions(counted(cells), "logbin", every=HTML_EVERY))
 
 
 def style_accuracy(spark, d) -> DataFrame:
@@ -216,7 +218,7 @@ def style_accuracy(spark, d) -> DataFrame:
     out = None
     for css in ("none", "inline", "embedded", "external"):
         cells = materialise(html_standard(spark, d, css), f"html-{css}")
-        m = measured(materialise(crf_predictions(counted(cells), "logbin"), f"predicted-{css}"), css)
+        m = measured(materialise(crf_predictions(counted(cells), "logbin", every=HTML_EVERY), f"predicted-{css}"), css)
         out = m if out is None else out.unionByName(m)
     return out
 
