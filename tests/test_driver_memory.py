@@ -8,7 +8,7 @@ from rowsense.plans import catalogue, experiments
 
 SF = "/root/testdata/sf0.001"
 #: Queries that failed by driver memory at 1 GB. One that trains while it is planned is held by the cells it trains on.
-NAMES = ["pattern_top_sheets", "simple_share", "relational_rule", "metrics_confusion", "metrics_prf", "metrics_rowacc", "data_only", "metrics_topconf", "corpus_stats", "bin_occupancy", "cell_attr_counts", "record_values", "schema_tables", "denormalised", "crossval_html", "encoding_sparsity", "logbin_sheets"]
+NAMES = ["pattern_top_sheets", "simple_share", "relational_rule", "metrics_confusion", "metrics_prf", "metrics_rowacc", "data_only", "metrics_topconf", "corpus_stats", "bin_occupancy", "cell_attr_counts", "record_values", "schema_tables", "denormalised", "crossval_html", "encoding_sparsity", "logbin_sheets", "html_roundtrip"]
 TRAINED = {"crossval_html": experiments.html_standard}
 
 
