@@ -3,7 +3,7 @@
 import re
 from collections import Counter
 
-from rowsense.plans import catalogue
+from rowsense.plans import catalogue, experiments
 from rowsense.sources import rendered as R
 
 
@@ -23,3 +23,7 @@ def test_html_roundtrip_renders_tables_of_pages_alone(spark, sf):
 def test_picked_orders_have_their_own_sheets(spark, sf):
     some = R.sheet_cells(spark, sf, lambda o: o.where("o_orderkey < 60"))
     assert bag(some) == bag(R.sheet_cells(spark, sf).where("table_id < 60")) != Counter()
+
+
+def test_crossval_html_takes_truth_from_rows(spark, sf):
+    assert not re.search(r"Aggregate \[table_id#\d+L, row_no#\d+, doc_id#\d+L, label#\d+\]", plan(experiments.html_standard(spark, sf)))
