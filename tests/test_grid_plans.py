@@ -3,7 +3,11 @@
 import re
 from collections import Counter
 
+from pyspark.sql import functions as F
+
+from rowsense.functions import cells as C
 from rowsense.plans import catalogue, experiments
+from rowsense.plans import structure as S
 from rowsense.sources import rendered as R
 
 
@@ -27,3 +31,19 @@ def test_picked_orders_have_their_own_sheets(spark, sf):
 
 def test_crossval_html_takes_truth_from_rows(spark, sf):
     assert not re.search(r"Aggregate \[table_id#\d+L, row_no#\d+, doc_id#\d+L, label#\d+\]", plan(experiments.html_standard(spark, sf)))
+
+
+def test_counts_without_similarity_move_no_cells(spark, sf):
+    for name in ("cell_attr_counts",):
+        found = plan(catalogue.queries()[name](spark, sf))
+        assert "RepartitionByExpression" not in found and "collect_list" not in found, name
+
+
+def test_profiles_hold_every_row(spark, sf):
+    one = S.profiles(spark, sf).groupBy("label", "r", "attr", "c").agg(F.sum("n").alias("n"))
+    assert bag(one) == bag(S.raw(spark, sf).groupBy("label", "r", "attr", "c").agg(F.count("*").alias("n")))
+
+
+def test_kinds_with_hard_spaces(spark):
+    texts = spark.createDataFrame([(" 12 ",), (" ",), ("a b",), (None,), ("2020-01-02 ",)], "text string")
+    assert [r[0] for r in texts.select(C.kind(F.col("text"))).collect()] == ["number", "empty", "text", "text", "date"]
