@@ -34,7 +34,7 @@ def test_crossval_html_takes_truth_from_rows(spark, sf):
 
 
 def test_counts_without_similarity_move_no_cells(spark, sf):
-    for name in ("cell_attr_counts", "bin_occupancy", "encoding_sparsity"):
+    for name in ("cell_attr_counts", "bin_occupancy", "encoding_sparsity", "logbin_sheets"):
         found = plan(catalogue.queries()[name](spark, sf))
         assert "RepartitionByExpression" not in found and "collect_list" not in found, name
 
