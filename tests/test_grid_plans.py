@@ -6,6 +6,7 @@ from collections import Counter
 from pyspark.sql import functions as F
 
 from rowsense.functions import cells as C
+from rowsense.operators import labels as L
 from rowsense.plans import catalogue, experiments
 from rowsense.plans import structure as S
 from rowsense.sources import rendered as R
@@ -33,6 +34,13 @@ def test_crossval_html_takes_truth_from_rows(spark, sf):
     assert not re.search(r"Aggregate \[table_id#\d+L, row_no#\d+, doc_id#\d+L, label#\d+\]", plan(experiments.html_standard(spark, sf)))
 
 
+def test_denormalised_sorts_no_other_cells(spark, sf):
+    found = plan(catalogue.queries()["denormalised"](spark, sf))
+    below = found[found.index("last(") :]
+    assert re.search(r"\(col_no#\d+ = 1\)", below)
+    assert bag(L.denormalise(R.sheet_cells(spark, sf), "col_no = 1")) == bag(L.denormalise(R.sheet_cells(spark, sf)).where("col_no = 1"))
+
+
 def test_counts_without_similarity_move_no_cells(spark, sf):
     for name in ("cell_attr_counts", "bin_occupancy", "encoding_sparsity", "logbin_sheets"):
         found = plan(catalogue.queries()[name](spark, sf))
