@@ -21,7 +21,7 @@ def bag(df):
 
 
 def test_html_roundtrip_renders_tables_of_pages_alone(spark, sf):
-    assert re.search(r"Join LeftSemi, .*o_orderkey", plan(catalogue.queries()["html_roundtrip"](spark, sf)))
+    assert re.search(r"Join LeftSemi, .*o_orderkey.*__page", plan(catalogue.queries()["html_roundtrip"](spark, sf)))
     assert spark.table("orders").count() == spark.read.parquet(f"{sf}/orders.parquet").count()
 
 
